@@ -65,25 +65,25 @@ def copies_column(doc_id: Column, target: Column, source_size: Column, seed: str
 
 
 def mix(docs: DataFrame, weights: Sequence[int] = WEIGHTS, share: float = SHARE, ceiling: int = CEILING, seed: str = SEED) -> DataFrame:
-    """``docs`` with ``mix_size, mix_source_size, mix_target, mix_copies`` added."""
-    sized = docs.withColumn("mix_size", word_count(F.col("text")))
+    """(row, mix_size, mix_source_size, mix_target, mix_copies): ``row`` holds the columns of ``docs``."""
+    sized = shared.packed(docs, "doc_id", "text", "source").withColumn("mix_size", word_count(F.col("text")))
     sizes = shared.durable(sized.groupBy("source").agg(F.sum("mix_size").alias("source_size")), "mix-sources")
     targets = source_targets(sizes, weights, share, ceiling).select(F.col("source").alias("mix_key"), F.col("source_size").alias("mix_source_size"), F.col("target").alias("mix_target"))
     side = F.broadcast(targets) if shared.bounded(sizes) else targets
     joined = sized.join(side, F.col("source").eqNullSafe(F.col("mix_key"))).drop("mix_key")
-    return joined.withColumn("mix_copies", copies_column(F.col("doc_id"), F.col("mix_target"), F.col("mix_source_size"), seed))
+    return joined.withColumn("mix_copies", copies_column(F.col("doc_id"), F.col("mix_target"), F.col("mix_source_size"), seed)).drop("doc_id", "text", "source")
 
 
 def emit(docs: DataFrame, **options) -> DataFrame:
     """The mixed corpus itself: every row of ``docs`` as many times as the mix takes it."""
     mixed = mix(docs, **options).where("mix_copies > 0")
-    return mixed.withColumn("mix_copy", F.explode(F.sequence(F.lit(1).cast("long"), F.col("mix_copies")))).select(*[F.col(c) for c in docs.columns])
+    return shared.unpacked(mixed.withColumn("mix_copy", F.explode(F.sequence(F.lit(1).cast("long"), F.col("mix_copies")))), docs.columns)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = shared.table(spark, sf_dir, "documents").select("doc_id", "text", "source")
     return mix(docs).select(
-        "doc_id",
+        "row.doc_id",
         F.col("mix_size").alias("size"),
         F.col("mix_source_size").alias("source_size"),
         F.col("mix_target").alias("target"),

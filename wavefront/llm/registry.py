@@ -1,10 +1,12 @@
 """The queries of this folder by contract name, and their SQL where SQL can express them."""
 
-from . import chat_format, media, mixing, packing, token_counts, url_filter
+from . import chat_format, media, mixing, packing, secret_scan, token_counts, toxicity, url_filter
 
 QUERIES = {
+    "op2_toxicity": toxicity.query,
     "op3_url_filters": url_filter.query,
     "op4_best_fit_packing": packing.query,
+    "op5_secret_scans": secret_scan.query,
     "op7_chat_formatting": chat_format.query,
     "op8_media_columns": media.query,
     "op9_token_counts": token_counts.query,

@@ -21,7 +21,7 @@ One narrow stage: no shuffle, no Python, memory bounded by one row.
 
 Defined cases: null text is empty (no spans; the digest of the empty string); texts of any
 length are scanned whole; repeated rows and null ids pass through; an empty table gives no
-rows; columns of the input other than id and text are ignored by ``scan`` and kept by ``redact``.
+rows; the caller's columns travel in one struct, so none can clash; ``redact`` gives them back.
 """
 
 from __future__ import annotations
@@ -152,8 +152,8 @@ def with_random(df: DataFrame, text_col: str, out: str, rate: float = FDR) -> Da
 
 
 def scan(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """``docs`` with ``ss_base`` and ``ss_spans``: sorted arrays of (start, kind_order, end)."""
-    df = docs.withColumn("ss_text", F.coalesce(F.col(text_col), F.lit("")))
+    """(row, text, ss_n_<kind>, ss_base, ss_spans): spans are sorted arrays of (start, kind_order, end); ``row`` holds the columns of ``docs``."""
+    df = shared.packed(docs, text_col).withColumn("ss_text", F.coalesce(F.col(text_col), F.lit("")))
     for kind, pattern in (("assign", ASSIGN), ("access", ACCESS), ("hex", HEX)):
         df = with_matches(df, "ss_text", pattern, f"ss_{kind}")
     df = df.withColumn("ss_assign", F.filter("ss_assign", lambda s: F.length(F.regexp_extract(s.found, ASSIGN, 2)) >= SHORTEST_VALUE))
@@ -187,17 +187,18 @@ def redact(docs: DataFrame, mark: str = MARK) -> DataFrame:
         ).otherwise(acc),
         lambda acc: F.concat(acc.text, F.substring(F.col("text"), (acc.at + 1).cast("int"), F.length(F.col("text")))),
     )
-    text = F.when(F.size("ss_spans") > 0, done).otherwise(F.col("text"))
-    found = found.withColumn("ss_done", text)
-    chars = {"n_chars": F.when(F.size("ss_spans") > 0, F.length("ss_done").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars"))} if "n_chars" in docs.columns else {}
-    made = {"text": F.col("ss_done")} | chars
-    return found.select(*[made[c].alias(c) if c in made else F.col(c) for c in docs.columns])
+    dirty = F.size("ss_spans") > 0
+    found = found.withColumn("ss_done", F.when(dirty, done).otherwise(F.col("text")))
+    made = {"text": F.col("ss_done")}
+    if "n_chars" in docs.columns:
+        made["n_chars"] = F.when(dirty, F.length("ss_done").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("row.n_chars"))
+    return found.select(*[made.get(c, F.col("row").getField(c)).alias(c) for c in docs.columns])
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = scan(shared.table(spark, sf_dir, "documents").select("doc_id", "text"))
     return found.select(
-        "doc_id",
+        "row.doc_id",
         F.col("ss_n_assign").alias("n_assign"),
         F.col("ss_n_access").alias("n_access"),
         F.col("ss_n_hex").alias("n_hex"),

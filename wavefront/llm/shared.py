@@ -49,3 +49,13 @@ def bounded(df: DataFrame, limit: int = BROADCAST_ROWS) -> bool:
 def small_side(df: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
     """``df`` marked for broadcast if its counted size allows, otherwise unchanged (a shuffled join)."""
     return F.broadcast(df) if bounded(df, limit) else df
+
+
+def packed(df: DataFrame, *needed: str) -> DataFrame:
+    """``df`` as one struct column ``row`` beside the ``needed`` ones, so no column of the caller can clash with an operator's own."""
+    return df.select(F.struct(*[F.col(f"`{c}`") for c in df.columns]).alias("row"), *[F.col(f"`{c}`") for c in needed])
+
+
+def unpacked(df: DataFrame, columns: list[str]) -> DataFrame:
+    """The caller's columns back out of ``row``."""
+    return df.select(*[F.col("row").getField(c).alias(c) for c in columns])

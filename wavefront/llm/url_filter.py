@@ -69,9 +69,9 @@ def expressions(host: Column, path: Column, label_counts: Sequence[int], path_le
 
 
 def judge(pages: DataFrame, rules: Sequence[tuple[str, str, str]] = RULES, default: str = DEFAULT, url_col: str = "url") -> DataFrame:
-    """``pages`` with ``uf_host, uf_path, uf_rule, uf_verdict`` added."""
+    """(row, uf_host, uf_path, uf_rule, uf_verdict): ``row`` holds the columns of ``pages``."""
     spark = pages.sparkSession
-    split = pages.withColumns({"uf_host": host_of(F.col(url_col)), "uf_path": path_of(F.col(url_col))})
+    split = shared.packed(pages, url_col).withColumns({"uf_host": host_of(F.col(url_col)), "uf_path": path_of(F.col(url_col))}).drop(url_col)
     table = rules_frame(spark, rules)
     labels, lengths = sorted({h.count(".") + 1 for h, _, _ in rules}), sorted({len(p) for _, p, _ in rules})
     urls = split.where("uf_host <> ''").select("uf_host", "uf_path").distinct()
@@ -91,7 +91,7 @@ def judge(pages: DataFrame, rules: Sequence[tuple[str, str, str]] = RULES, defau
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = shared.table(spark, sf_dir, "pages").select("page_id", "url")
-    return judge(pages).select("page_id", F.col("uf_host").alias("host"), F.col("uf_path").alias("path"), F.col("uf_rule").alias("rule"), F.col("uf_verdict").alias("verdict"))
+    return judge(pages).select("row.page_id", F.col("uf_host").alias("host"), F.col("uf_path").alias("path"), F.col("uf_rule").alias("rule"), F.col("uf_verdict").alias("verdict"))
 
 
 ORACLE = r"""
