@@ -1,8 +1,9 @@
 """The queries of this folder by contract name, and their SQL where SQL can express them."""
 
-from . import chat_format, media, mixing, packing, secret_scan, token_counts, toxicity, url_filter
+from . import chat_format, media, mixing, near_dedup, packing, secret_scan, token_counts, toxicity, url_filter
 
 QUERIES = {
+    "op1_minhash_near_dedup": near_dedup.query,
     "op2_toxicity": toxicity.query,
     "op3_url_filters": url_filter.query,
     "op4_best_fit_packing": packing.query,
