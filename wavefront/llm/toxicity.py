@@ -42,9 +42,10 @@ from . import shared
 
 ORDER, WINDOW, DECAY = 4, 6, 0.7
 LONGEST, STEP = 14, 7
-FIT_TOXIC, FIT_CLEAN, FIT_CHARS = 1000, 3000, 200_000
+FIT_TOXIC, FIT_CLEAN, FIT_CHARS = 800, 2000, 100_000
 LANDMARKS, ROUNDS, NEGATIVES, MINED = 288, 7, 4000, 1500
 SMALLEST, SURE = 0.1, 4.0
+CHUNK = 5000
 CACHED_WORDS = 400_000
 THRESHOLD, SLOPE, COST = 0.7, 3.0, 20.0
 #: Digits and signs read as letters.
@@ -136,7 +137,7 @@ def kernel(words: list[str], marks: list[str]) -> np.ndarray:
     norm = lengths_of(rows, weights, len(owner))
     order = hit[np.argsort(rows[hit], kind="stable")]
     per_window = np.zeros((len(owner), len(marks)))
-    for part in np.array_split(order, max(1, len(order) // 20_000)):
+    for part in np.array_split(order, max(1, len(order) // 4000)):
         if len(part):
             edges = np.flatnonzero(np.r_[True, np.diff(rows[part]) != 0])
             per_window[rows[part[edges]]] += np.add.reduceat(table[at[part]] * weights[part, None], edges)
@@ -161,6 +162,9 @@ class Model:
         return table
 
     def margins(self, words: list[str], table: np.ndarray) -> np.ndarray:
+        return np.concatenate([self._margins(words[a : a + CHUNK], table) for a in range(0, len(words), CHUNK)] or [np.zeros(0)])
+
+    def _margins(self, words: list[str], table: np.ndarray) -> np.ndarray:
         rows, subs, weights, owner = occurrences(words)
         out = np.zeros(len(words))
         if len(rows):
@@ -230,10 +234,10 @@ def fit(texts: list[str], labels: list[int], seed: int = 7) -> Model:
     if not (y == 0).any():
         return Model(none, np.zeros(0), constant=1.0)
     rnd = np.random.default_rng(seed)
-    bags = [sorted(words_of(t)) for t in texts]
-    vocabulary = sorted(set(itertools.chain.from_iterable(bags)))
-    index = {w: i for i, w in enumerate(vocabulary)}
-    members = [np.array([index[w] for w in b], np.int64) for b in bags]
+    index: dict[str, int] = {}
+    members = [np.array([index.setdefault(w, len(index)) for w in sorted(words_of(t))], np.int64) for t in texts]
+    vocabulary = list(index)
+    del index
     single = without_copies(members, len(vocabulary), rnd)
     members, y = [members[k] for k in single], y[single]
     in_clean = np.zeros(len(vocabulary), bool)
@@ -241,10 +245,12 @@ def fit(texts: list[str], labels: list[int], seed: int = 7) -> Model:
         in_clean[members[k]] = True
 
     # start: how much oftener a subsequence without gaps is met in toxic documents
-    rows, subs, weights, owner = occurrences(vocabulary)
-    tight = weights == 1.0
-    known, column = np.unique(subs[tight], return_inverse=True)
-    holder = owner[rows[tight]]
+    tight = []
+    for a in range(0, len(vocabulary), CHUNK):
+        rows, subs, weights, owner = occurrences(vocabulary[a : a + CHUNK])
+        tight.append((subs[weights == 1.0], owner[rows[weights == 1.0]] + a))
+    subs, holder = (np.concatenate(x) for x in zip(*tight))
+    known, column = np.unique(subs, return_inverse=True)
     order = np.argsort(holder, kind="stable")
     columns_of = np.split(column[order], np.cumsum(np.bincount(holder, minlength=len(vocabulary)))[:-1])
     met = np.zeros((2, len(known)))
@@ -339,9 +345,7 @@ def scorer(model: Model):
             if len(cache) + len(fresh) > CACHED_WORDS:
                 cache.clear()
                 fresh = list(set().union(*bags[a : a + 512]))
-            for b in range(0, len(fresh), 20_000):
-                part = fresh[b : b + 20_000]
-                cache.update(zip(part, model.margins(part, table).tolist()))
+            cache.update(zip(fresh, model.margins(fresh, table).tolist()))
             for k in range(a, min(a + 512, len(bags))):
                 bags[k] = max(map(cache.__getitem__, bags[k]), default=model.bias)
         return model.probability(np.array(bags, float))
