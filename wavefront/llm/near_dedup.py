@@ -12,9 +12,9 @@ only until every component is filled, so heavy weights cost a logarithm.
 *Candidates.*  ``BANDS`` bands of ``ROWS`` components; texts in one bucket are candidates.  A
 bucket is not expanded into pairs: texts are ranked by how many texts they meet in all their
 buckets, each bucket's members are checked against its highest-ranked text (the hub that most
-of them resemble), and links close into components.  Only members that stay outside their
-bucket's component are then compared with the rest of the bucket, after signatures rule out
-hopeless pairs.  No cap: every member is either linked or compared.
+of them resemble), and links close into components.  Members that stay outside their
+hub's component are then compared with all the hub's members in blocks of bounded size, exactly,
+by matrix products; no pair is written out but a link.  No cap: every member is linked or compared.
 
 *Verification.*  Multiset overlap of whole texts, exact: min-sum over max-sum of the counts.
 
@@ -45,6 +45,7 @@ COMPONENTS = BANDS * ROWS
 AGREEING = int(COMPONENTS * (SIMILARITY - 5 * (SIMILARITY * (1 - SIMILARITY) / COMPONENTS) ** 0.5))
 BATCH_TEXTS, BATCH_WORDS = 256, 200_000
 CACHED_WORDS = 500_000
+STRAYS, MEMBERS = 256, 1024
 
 _U = np.uint64
 
@@ -239,29 +240,92 @@ def links(docs: DataFrame, base: DataFrame, similarity: float = SIMILARITY) -> D
     ranks = members.groupBy("node").agg(F.sum("size").alias("meets"))
     ranked = shared.durable(members.join(ranks, "node").select("bucket", "node", "meets"), "ranked")
     hubs = ranked.groupBy("bucket").agg(F.max(F.struct("meets", "node")).getField("node").alias("hub"))
-    rows = ranked.join(hubs, "bucket")
-    first = shared.durable(promising(rows.where("node <> hub").select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct(), marks), "pairs")
-
+    star = shared.durable(ranked.join(hubs, "bucket").select("hub", "node").distinct(), "star")
+    first = shared.durable(promising(star.where("node <> hub").select(F.col("hub").alias("a"), F.col("node").alias("b")), marks), "pairs")
     wanted = docs.select(node_of(F.col("text")).alias("node"), "text")
 
-    def texts_of(pairs: DataFrame) -> DataFrame:
-        named = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
-        return shared.durable(wanted.join(shared.small_side(named), "node", "left_semi").groupBy("node").agg(F.first("text").alias("text")), "verify")
+    def texts_of(nodes: DataFrame) -> DataFrame:
+        return wanted.join(shared.small_side(nodes.distinct()), "node", "left_semi").groupBy("node").agg(F.first("text").alias("text"))
 
-    found = shared.durable(verified(first, texts_of(first), similarity), "found")
+    ends = first.select(F.explode(F.array("a", "b")).alias("node"))
+    found = shared.durable(verified(first, shared.durable(texts_of(ends), "verify"), similarity), "found")
     label = linking.components(found)
-    labelled = (
-        rows.join(label.select(F.col("key").alias("node"), F.col("component")), "node", "left")
+    labelled = shared.durable(
+        star.join(label.select(F.col("key").alias("node"), "component"), "node", "left")
         .join(label.select(F.col("key").alias("hub"), F.col("component").alias("hub_component")), "hub", "left")
-        .select("bucket", "node", F.coalesce("component", "node").alias("own"), F.coalesce("hub_component", "hub").alias("hub_own"))
+        .select("hub", "node", F.coalesce("component", "node").alias("own"), (F.coalesce("component", "node") != F.coalesce("hub_component", "hub")).alias("stray")),
+        "labelled",
     )
-    strays = shared.durable(labelled.where("own <> hub_own").select("bucket", F.col("node").alias("a"), F.col("own").alias("own_a")), "strays")
-    touched = labelled.join(strays.select("bucket").distinct(), "bucket", "left_semi")
-    rest = strays.join(touched.select("bucket", F.col("node").alias("b"), F.col("own").alias("own_b")), "bucket").where("own_a <> own_b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    rest = rest.join(first.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
-    rest = shared.durable(promising(rest, marks), "rest")
-    more = shared.durable(verified(rest, texts_of(rest), similarity), "more")
-    return found.unionByName(more)
+    mixed_hubs = labelled.groupBy("hub").agg(F.count_if("stray").alias("strays"), F.count(F.lit(1)).alias("members")).where("strays > 0 and members > 2")
+    sizes = mixed_hubs.select("hub", F.ceil(F.col("strays") / STRAYS).cast("int").alias("s_parts"), F.ceil(F.col("members") / MEMBERS).cast("int").alias("m_parts"))
+    touched = shared.durable(labelled.join(sizes, "hub"), "touched")
+    bags = shared.durable(elements(texts_of(touched.select("node"))), "bags")
+    return found.unionByName(shared.durable(across(touched, bags, similarity), "across"))
+
+
+def elements(texts: DataFrame) -> DataFrame:
+    """(node, items): a bag as a set, the k-th copy of a shingle being an item of its own."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            made = []
+            for text in batch.column(1):
+                hashes, counts = bag(text.as_py())
+                copy = np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts)
+                made.append(mixed(np.repeat(hashes, counts) + copy.astype(np.uint64) * _TURN[7]).tobytes())
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(made, pa.binary())], ["node", "items"])
+
+    return texts.select("node", "text").mapInArrow(run, "node binary, items binary")
+
+
+def across(touched: DataFrame, bags: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
+    """Links between a hub's strays and its members of other components, compared in blocks.
+
+    A block holds at most about ``STRAYS`` by ``MEMBERS`` texts; overlaps are one matrix product of
+    item incidences, and a stray yields one link per component it meets, not every pair.
+    """
+
+    def run(table: pa.Table) -> pa.Table:
+        stray = table.column("is_stray").to_numpy(zero_copy_only=False)
+        nodes, own = table.column("node").to_pylist(), table.column("own").to_pylist()
+        sets = [np.frombuffer(x, np.uint64) for x in table.column("items").to_pylist()]
+        size = np.array([len(x) for x in sets], np.float64)
+        doc = np.repeat(np.arange(len(sets)), size.astype(np.int64))
+        _, code, often = np.unique(np.concatenate(sets) if sets else np.zeros(0, np.uint64), return_inverse=True, return_counts=True)
+        shared_items = often[code] > 1
+        doc, code = doc[shared_items], code[shared_items]
+        _, code = np.unique(code, return_inverse=True)
+        xs, ys = np.flatnonzero(stray), np.flatnonzero(~stray)
+        place = np.zeros(len(sets), np.int64)
+        place[xs], place[ys] = np.arange(len(xs)), np.arange(len(ys))
+        common = np.zeros((len(xs), len(ys)), np.float64)
+        order = np.argsort(code, kind="stable")
+        doc, code = doc[order], code[order]
+        width = 2048
+        for low in range(0, int(code[-1]) + 1 if len(code) else 0, width):
+            at = slice(*np.searchsorted(code, [low, low + width]))
+            x, y = np.zeros((len(xs), width), np.float32), np.zeros((len(ys), width), np.float32)
+            side = stray[doc[at]]
+            x[place[doc[at][side]], code[at][side] - low] = 1
+            y[place[doc[at][~side]], code[at][~side] - low] = 1
+            common += x @ y.T
+        union = size[xs][:, None] + size[ys][None, :] - common
+        linked = np.where(union > 0, common / np.maximum(union, 1), 1.0) >= similarity
+        a, b = [], []
+        for i in np.flatnonzero(linked.any(axis=1)):
+            met = {own[xs[i]]}
+            for j in np.flatnonzero(linked[i]):
+                if own[ys[j]] not in met:
+                    met.add(own[ys[j]])
+                    a.append(nodes[xs[i]])
+                    b.append(nodes[ys[j]])
+        return pa.table({"a": pa.array(a, pa.binary()), "b": pa.array(b, pa.binary())})
+
+    key = F.xxhash64("node")
+    strays = touched.where("stray").withColumn("s", F.pmod(key, F.col("s_parts"))).withColumn("m", F.explode(F.sequence(F.lit(0).cast("long"), F.col("m_parts").cast("long") - 1)))
+    members = touched.withColumn("m", F.pmod(key, F.col("m_parts"))).withColumn("s", F.explode(F.sequence(F.lit(0).cast("long"), F.col("s_parts").cast("long") - 1)))
+    rows = strays.select("hub", "s", "m", "node", "own", F.lit(True).alias("is_stray")).unionByName(members.select("hub", "s", "m", "node", "own", F.lit(False).alias("is_stray")))
+    return rows.join(bags, "node").groupBy("hub", "s", "m").applyInArrow(run, "a binary, b binary")
 
 
 def classes(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
