@@ -331,6 +331,12 @@ def train(docs: DataFrame, labels: DataFrame, **bounds: int) -> Model:
     return fit([t for t, _ in rows], [c for _, c in rows])
 
 
+def _chunks(items: Iterable, size: int) -> Iterator[list]:
+    stream = iter(items)
+    while part := list(itertools.islice(stream, size)):
+        yield part
+
+
 def scorer(model: Model):
     """Texts to probabilities, with a bounded cache of word margins per worker."""
     table = model.dense()
@@ -339,16 +345,16 @@ def scorer(model: Model):
     def score(texts: Iterable[str | None]) -> np.ndarray:
         if model.constant is not None:
             return np.array([model.constant for _ in texts])
-        bags = [words_of(t or "") for t in texts]
-        for a in range(0, len(bags), 512):
-            fresh = list(set().union(*bags[a : a + 512]).difference(cache))
+        margins: list[float] = []
+        for part in _chunks(texts, 256):
+            bags = [words_of(t or "") for t in part]
+            fresh = list(set().union(*bags).difference(cache))
             if len(cache) + len(fresh) > CACHED_WORDS:
                 cache.clear()
-                fresh = list(set().union(*bags[a : a + 512]))
+                fresh = list(set().union(*bags))
             cache.update(zip(fresh, model.margins(fresh, table).tolist()))
-            for k in range(a, min(a + 512, len(bags))):
-                bags[k] = max(map(cache.__getitem__, bags[k]), default=model.bias)
-        return model.probability(np.array(bags, float))
+            margins += [max(map(cache.__getitem__, bag), default=model.bias) for bag in bags]
+        return model.probability(np.array(margins, float))
 
     return score
 
