@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
@@ -25,7 +27,9 @@ def shared_dir(spark: SparkSession) -> str:
         return configured.rstrip("/")
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="wavefront-"))
+        own = tempfile.mkdtemp(prefix="wavefront-")
+        atexit.register(shutil.rmtree, own, ignore_errors=True)
+        sc.setCheckpointDir(own)
     return sc.getCheckpointDir().rstrip("/")
 
 
@@ -59,3 +63,29 @@ def packed(df: DataFrame, *needed: str) -> DataFrame:
 def unpacked(df: DataFrame, columns: list[str]) -> DataFrame:
     """The caller's columns back out of ``row``."""
     return df.select(*[F.col("row").getField(c).alias(c) for c in columns])
+
+
+_OWNER: list = ["", None]
+
+
+def claim_worker(name: str, clear) -> None:
+    """One operator's caches at a time in a reused Python worker: whoever starts here frees what another operator kept."""
+    if _OWNER[0] != name:
+        if _OWNER[1] is not None:
+            _OWNER[1]()
+        _OWNER[:] = [name, clear]
+
+
+BATCH_ROWS = 1000
+_BATCH_SETTING = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+def modest_batches(spark: SparkSession, rows: int = BATCH_ROWS) -> None:
+    """Hand texts to Python in batches of at most ``rows``: a run-time setting, only ever lowered.
+
+    Batches are limited by rows alone, and ten thousand texts of several kilobytes are held by the JVM, the pipe and
+    Python at once.
+    """
+    now = int(spark.conf.get(_BATCH_SETTING, "10000"))
+    if now <= 0 or now > rows:
+        spark.conf.set(_BATCH_SETTING, rows)

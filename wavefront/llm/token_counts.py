@@ -116,7 +116,8 @@ class PrefixCounter:
 
     def unit_deltas(self, unit: str) -> bytes:
         # one character adds at most its bytes (4); a token of at most 128 bytes replaces at most 127 others: a signed byte holds it
-        return np.diff(self.unit_counts(unit), prepend=0).astype(np.int8, casting="unsafe").tobytes()
+        counts = self.unit_counts(unit)
+        return bytes([(after - before) & 255 for before, after in zip([0, *counts], counts)])
 
     def ordinary(self, text: str) -> bytes:
         return b"".join(map(self.tables.__getitem__, self.split(text)))
@@ -148,6 +149,7 @@ def prefix_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     """(id, n_bytes, n_tokens, deltas) for every row; see the module's text for ``deltas``."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shared.claim_worker("token_counts", counter.cache_clear)
         table = counter(bpe.locate(vocabulary))
         for batch in batches:
             texts = [t or "" for t in batch.column(1).to_pylist()]
@@ -162,6 +164,7 @@ def prefix_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
                 ["key", "n_bytes", "n_tokens", "deltas"],
             )
 
+    shared.modest_batches(docs.sparkSession)
     kind = docs.schema[id_col].dataType.simpleString()
     return docs.select(F.col(id_col).alias("key"), F.col(text_col).alias("text")).mapInArrow(run, f"key {kind}, n_bytes long, n_tokens long, deltas binary").withColumnRenamed("key", id_col)
 
