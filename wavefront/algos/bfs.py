@@ -83,3 +83,33 @@ def with_parents(g: Graph, levels):
     up = g.reverse.select(F.col("src").alias("vid"), F.col("dst").alias("parent")).join(levels.select(F.col("vid").alias("parent"), F.col("level").alias("parent_level")), "parent")
     best = up.join(levels, "vid").where("parent_level = level - 1").groupBy("vid").agg(F.min("parent").alias("pred"))
     return levels.join(best, "vid", "left").select("vid", "level", "pred")
+
+
+def bfs_unrolled(g: Graph, source: int, hops: int = 4, max_rounds: int | None = None) -> Run:
+    """(vid, level): the same levels as ``bfs``, with ``hops`` rounds planned lazily in each job.
+
+    For long diameters and small frontiers, where a job's fixed price is most of a round; each hop repeats the plan of the
+    hops before it inside its job, so a few hops are best.
+    """
+    start = fr.of_vertices(g.spark, [source])
+    if g.vertices.join(F.broadcast(start), "vid", "left_semi").isEmpty():
+        raise ValueError("the source is not in the graph")
+    store = Rings(g.spark, "bfs", "vid long, level int")
+    store.append(start.withColumn("level", F.lit(0)), 0)
+    done = [0]
+
+    def step(r: int, size: int) -> int:
+        frontier, met = store.ring(r).where(F.col("level") == done[0]).select("vid"), store.all().select("vid")
+        found = None
+        for k in range(1, hops + 1):
+            frontier = ops.expand(g, frontier).join(met, "vid", "left_anti")
+            met = met.unionByName(frontier)
+            here = frontier.withColumn("level", F.lit(done[0] + k))
+            found = here if found is None else found.unionByName(here)
+        done[0] += hops
+        got = store.append(found, r + 1, last=F.count_if(F.col("level") == done[0]))
+        return got["last"]
+
+    cap = None if max_rounds is None else -(-max_rounds // hops)
+    loop = FrontierLoop("bfs", g.name, f"unrolled-{hops}", cap).run(step, 1)
+    return Run(store.all().select("vid", "level"), loop.rounds, loop.converged)

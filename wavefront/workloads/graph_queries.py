@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .. import metrics
-from ..algos.bfs import bfs
+from ..algos.bfs import bfs, bfs_unrolled
 from ..algos.centrality import betweenness
 from ..algos.independent import color, mis
 from ..algos.labels import components, label_prop
@@ -95,6 +95,8 @@ for _g in ("buyer_seller", "user_hop"):
 add("bfs_idem_global_user_hop", _bfs("user_hop", idempotent=True, culling="global"), with_edges("user_hop", *bfs_cte("user_hop"), LEVELS))
 add("bfs_push_planned_supply", on("supply", lambda g: planner.bfs_plan(start_of(g)).run(g).result.select("vid", F.col("level").cast("int").alias("level"))), with_edges("supply", *bfs_cte("supply"), LEVELS))
 
+add("bfs_unrolled_part_grid", on("part_grid", lambda g: bfs_unrolled(g, start_of(g), 4, 12).result), with_edges("part_grid", *bfs_cte("part_grid", 12), LEVELS))
+
 for _g in ("supply", "rmat", "part_grid"):
     add(
         f"bfs_tree_{_g}",
