@@ -44,7 +44,7 @@ COMPONENTS = BANDS * ROWS
 #: A pair whose signatures agree in fewer components than five standard deviations below is not verified.
 AGREEING = int(COMPONENTS * (SIMILARITY - 5 * (SIMILARITY * (1 - SIMILARITY) / COMPONENTS) ** 0.5))
 BATCH_TEXTS, BATCH_WORDS = 256, 200_000
-CACHED_WORDS = 500_000
+CACHED_WORDS = 250_000
 STRAYS, MEMBERS = 256, 1024
 
 _U = np.uint64
@@ -173,6 +173,7 @@ def signed(docs: DataFrame) -> DataFrame:
     """(doc_id, node, bands, sketch) for every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shared.claim_worker("near_dedup", _WORDS.clear)
         for batch in batches:
             at = 0
             while at < len(batch):
@@ -330,6 +331,7 @@ def across(touched: DataFrame, bags: DataFrame, similarity: float = SIMILARITY)
 
 def classes(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     """(doc_id, node, class_id) for every row; ``class_id`` is the smallest id of the class."""
+    shared.modest_batches(docs.sparkSession)
     base = shared.durable(signed(docs), "signed")
     label = linking.components(links(docs, base, similarity))
     rows = base.select("doc_id", "node").join(label.select(F.col("key").alias("node"), "component"), "node", "left").select("doc_id", "node", F.coalesce("component", "node").alias("component"))

@@ -44,6 +44,7 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, end_id: int = END_ID, voca
     """(doc_id, piece, start, length, ids_crc32): every document's ids, cut into pieces."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shared.claim_worker("packing", bpe.encoder.cache_clear)
         path = bpe.locate(vocabulary)
         for batch in batches:
             owner, piece, start, length, crc = [], [], [], [], []
@@ -181,6 +182,7 @@ def pack_lengths(lengths: np.ndarray, capacity: int = CAPACITY, groups: int = GR
 
 def pack(docs: DataFrame, capacity: int = CAPACITY, end_id: int = END_ID, groups: int = GROUPS, small: int = SMALL, shard_items: int = SHARD_ITEMS, vocabulary: str = bpe.RANK_FILE) -> DataFrame:
     """(doc_id, piece, start, length, ids_crc32, sequence_id, offset) for every piece of every document."""
+    shared.modest_batches(docs.sparkSession)
     cut = shared.durable(pieces(docs, capacity, end_id, vocabulary), "pieces").withColumn("uid", F.monotonically_increasing_id())
     short = cut.where(F.col("length") < capacity)
     shards = max(1, -(-short.count() // shard_items))

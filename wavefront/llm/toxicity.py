@@ -7,16 +7,16 @@ characters cost a factor, not the match.  Punctuation inside a word is skipped,
 stand for letters, and runs of single letters ("i d i o t") are read as one word.
 
 *Training.*  Labels belong to documents, so each toxic document names its witnesses: words with
-a subsequence that chance cannot have kept out of all clean documents, else the word the
-current model likes best.  Landmarks are drawn from witnesses and clean words, features
+a subsequence far commoner in toxic documents than chance allows, else the best-liked word
+with a subsequence no clean document has; a document with neither (labels err) teaches nothing.  Landmarks are drawn from witnesses and clean words, features
 are kernel values times the inverse root of the landmark matrix, and a squared-hinge linear
 SVM is fitted; rounds alternate with choosing witnesses and mining the worst clean words.
 Witnesses also appear with a character inserted.  A logistic curve
-placed by the documents' best words turns the margin into a probability.
+placed by the documents' two best words turns the margin into a probability.
 
 *Scoring.*  Being linear in the landmarks, the decision function folds into one weight per
 subsequence, so a word costs a few table look-ups whatever the number of landmarks.  Each
-worker keeps a bounded cache of word scores; a document scores as its best word.
+worker keeps a bounded cache of word scores; a document scores by its two best words.
 
 The fit sees at most ``FIT_TOXIC`` and ``FIT_CLEAN`` labelled documents (documented bounds; a hash
 of the id chooses) of at most ``FIT_CHARS`` characters each; scoring covers every text whole.
@@ -28,6 +28,7 @@ ignored; repeated rows, null ids and extra columns pass through; an empty table
 
 from __future__ import annotations
 
+import heapq
 import itertools
 import re
 from collections.abc import Iterable, Iterator
@@ -41,19 +42,24 @@ from pyspark.sql import functions as F
 from . import shared
 
 ORDER, WINDOW, DECAY = 4, 6, 0.7
-LONGEST, STEP = 14, 7
+LONGEST, STEP = 16, 7
 FIT_TOXIC, FIT_CLEAN, FIT_CHARS = 800, 2000, 100_000
 LANDMARKS, ROUNDS, NEGATIVES, MINED = 288, 7, 4000, 1500
-SMALLEST, SURE = 0.1, 4.0
+SMALLEST, SURE, SHARE = 0.1, 4.0, 0.85
+PREFIXES = (4, 9)
 CHUNK = 5000
-CACHED_WORDS = 400_000
+CACHED_WORDS = 250_000
 THRESHOLD, SLOPE, COST = 0.7, 3.0, 20.0
 #: Digits and signs read as letters.
 LOOKALIKES = {"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "@": "a", "$": "s"}
 GAPS = [g for g in itertools.product(range(1, WINDOW), repeat=ORDER - 1) if sum(g) < WINDOW]
+AROUND = ".,;:!?*#&%$\"'()[]{}|"
 _SPACED = re.compile(r"(?<!\S)\S(?:[^\S\n]\S){2,}(?!\S)")
 
 
+START, END = 27, 28  # letters around every word, so that a stem differs from the same letters inside and from the bare word
+
+
 def _letter_table() -> np.ndarray:
     codes = np.zeros(0x2000, np.uint8)
     for point in range(len(codes)):
@@ -62,7 +68,8 @@ def _letter_table() -> np.ndarray:
         if "a" <= c <= "z":
             codes[point] = ord(c) - 96
         elif c.isalnum():
-            codes[point] = 27 + point % 5
+            codes[point] = 29 + point % 3
+    codes[1], codes[2] = START, END
     return codes
 
 
@@ -72,18 +79,20 @@ LETTERS = _letter_table()
 def words_of(text: str) -> set[str]:
     """The distinct words of a text, lower-cased, spelled-out runs of single letters joined too."""
     low = text.lower()
-    found = set(low.split())
+    found = {w.strip(AROUND) for w in low.split()}
     found.update("".join(m[0].split()) for m in _SPACED.finditer(low))
     return found
 
 
 def occurrences(words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(window, subsequence, weight) of every occurrence, and the word each window belongs to."""
-    points = np.frombuffer("\n".join(words).encode("utf-32-le", "surrogatepass"), np.uint32)
+    points = np.frombuffer("".join(["\1", "\2\n\1".join(words), "\2"]).encode("utf-32-le", "surrogatepass"), np.uint32)
     breaks = points == 10
     word = np.cumsum(breaks)
-    codes = np.where(points < len(LETTERS), LETTERS[np.minimum(points, len(LETTERS) - 1)], np.uint8(27) + (points % 5).astype(np.uint8))
-    held = (codes > 0) & ~breaks
+    codes = np.where(points < len(LETTERS), LETTERS[np.minimum(points, len(LETTERS) - 1)], np.uint8(29) + (points % 3).astype(np.uint8))
+    digit = (points >= 48) & (points < 58)
+    numeric = 2 * np.bincount(word, digit, len(words)) >= np.bincount(word, codes > 2, len(words)) - 2  # numbers and keys, not disguised words
+    held = (codes > 0) & ~breaks & ~(digit & numeric[word])
     codes, word = codes[held].astype(np.int64), word[held]
     starts = np.flatnonzero(np.r_[True, word[1:] != word[:-1]]) if len(word) else np.zeros(0, np.int64)
     sizes = np.diff(np.r_[starts, len(word)])
@@ -178,6 +187,12 @@ class Model:
         return 1 / (1 + np.exp(-np.clip(self.slope * (margin - self.middle), -500, 500)))
 
 
+def evidence(margins: list[float], bias: float) -> float:
+    """A document's margin: its best word, and a quarter of its second best, so that one chance likeness weighs less."""
+    first, second = heapq.nlargest(2, [*margins, bias, bias])
+    return min(first, 3.0) + 0.25 * min(max(second, -1.0), 3.0)
+
+
 def squared_hinge(x: np.ndarray, y: np.ndarray, cost: np.ndarray, steps: int = 30) -> tuple[np.ndarray, float]:
     """Linear SVM with squared hinge loss by Newton steps; the last coordinate is an unpunished bias."""
     x = np.c_[x, np.ones(len(x))]
@@ -244,36 +259,47 @@ def fit(texts: list[str], labels: list[int], seed: int = 7) -> Model:
     for k in np.flatnonzero(y == 0):
         in_clean[members[k]] = True
 
-    # start: how much oftener a subsequence without gaps is met in toxic documents
+    # start: how much oftener a subsequence without gaps, or a beginning of words, is met in toxic documents
     tight = []
     for a in range(0, len(vocabulary), CHUNK):
         rows, subs, weights, owner = occurrences(vocabulary[a : a + CHUNK])
         tight.append((subs[weights == 1.0], owner[rows[weights == 1.0]] + a))
     subs, holder = (np.concatenate(x) for x in zip(*tight))
     known, column = np.unique(subs, return_inverse=True)
+    beginnings: dict[str, int] = {}
+    starts = [(beginnings.setdefault(w[:k], len(known) + len(beginnings)), i) for i, w in enumerate(vocabulary) for k in range(PREFIXES[0], min(PREFIXES[1], len(w)) + 1)]
+    if starts:
+        column, holder = (np.concatenate([a, np.array(b, np.int64)]) for a, b in zip((column, holder), zip(*starts)))
+    n_signs = len(known) + len(beginnings)
+    del beginnings, starts
     order = np.argsort(holder, kind="stable")
     columns_of = np.split(column[order], np.cumsum(np.bincount(holder, minlength=len(vocabulary)))[:-1])
-    met = np.zeros((2, len(known)))
+    met = np.zeros((2, n_signs))
     for k, bag in enumerate(members):
         if len(bag):
             met[y[k], np.unique(np.concatenate([columns_of[w] for w in bag]))] += 1
     n_toxic, n_clean = (y == 1).sum(), (y == 0).sum()
     odds = np.log((met[1] + 0.2) / (n_toxic + 0.4)) - np.log((met[0] + 0.2) / (n_clean + 0.4))
-    chance = met[1] * np.log(len(y) / n_toxic)  # minus log of the chance that only toxic documents hold it
-    sure = (met[0] <= 0.02 * met[1]) & (chance >= np.log(len(known) + 1) + SURE)
-    liked, marked = np.full(len(vocabulary), -9.0), np.zeros(len(vocabulary), bool)
+    held_by, base = met.sum(axis=0), n_toxic / len(y)
+    part = np.clip(met[1] / np.maximum(held_by, 1), 1e-9, 1 - 1e-9)
+    chance = held_by * (part * np.log(part / base) + (1 - part) * np.log((1 - part) / (1 - base)))  # minus log of the chance of so lopsided a count
+    lopsided = part >= np.maximum(SHARE, 2 * base)
+    liked, marked, hinted = np.full(len(vocabulary), -9.0), np.zeros(len(vocabulary), bool), np.zeros(len(vocabulary), bool)
     np.maximum.at(liked, holder, odds[column])
-    np.logical_or.at(marked, holder, sure[column])
-    liked[in_clean] = np.minimum(liked[in_clean], 0)
-    marked &= ~in_clean
-
+    np.logical_or.at(marked, holder, (lopsided & (chance >= np.log(n_signs + 1) + SURE))[column])
+    np.logical_or.at(hinted, holder, ((met[0] == 0) & (met[1] >= 3))[column])
     clean = np.flatnonzero(in_clean)
+    liked[clean] = np.minimum(liked[clean], 0)
+    marked &= ~in_clean
+    hinted &= ~in_clean
     toxic_bags = [members[k] for k in np.flatnonzero(y == 1) if len(members[k])]
-    model = Model(none, np.zeros(0))
+    chosen, fewest = Model(none, np.zeros(0), constant=0.0), len(y) + 1
     spread = rnd.choice(clean, min(len(clean), NEGATIVES), replace=False)
     mined, rivals = set(spread.tolist()), []
     for _ in range(ROUNDS):
-        witnesses = [int(w) for bag in toxic_bags for w in (bag[marked[bag]] if marked[bag].any() else [bag[np.argmax(liked[bag])]])]
+        witnesses = [int(w) for bag in toxic_bags for w in (bag[marked[bag]] if marked[bag].any() else bag[hinted[bag]][np.argmax(liked[bag[hinted[bag]]])][None] if hinted[bag].any() else bag[:0])]
+        if not witnesses:
+            return Model(none, np.zeros(0), constant=0.0)
         strong = sorted(set(witnesses))
         worst = clean[np.argsort(-liked[clean], kind="stable")[:MINED]].tolist()
         mined.update(worst)
@@ -294,11 +320,14 @@ def fit(texts: list[str], labels: list[int], seed: int = 7) -> Model:
         w, bias = squared_hinge(features, sign, np.where(sign > 0, COST * min(10.0, len(negative) / max(1, len(positive) + len(bent))), COST))
         model = folded(marks, root @ w, bias)
         liked = model.margins(vocabulary, model.dense())
+        best = np.array([evidence(liked[m].tolist(), model.bias) for m in members])
+        model.slope, model.middle = logistic(best, (y == 1).astype(float))
+        errors = int(((model.probability(best) >= THRESHOLD) != (y == 1)).sum())
+        if errors < fewest:
+            chosen, fewest = model, errors
         if not len(clean) or liked[clean].max() < -0.2 and liked[strong].min() > 0.2:
             break
-    best = np.array([liked[m].max() if len(m) else model.bias for m in members])
-    model.slope, model.middle = logistic(best, (y == 1).astype(float))
-    return model
+    return chosen
 
 
 def folded(marks: list[str], coefficients: np.ndarray, bias: float) -> Model:
@@ -353,7 +382,7 @@ def scorer(model: Model):
                 cache.clear()
                 fresh = list(set().union(*bags))
             cache.update(zip(fresh, model.margins(fresh, table).tolist()))
-            margins += [max(map(cache.__getitem__, bag), default=model.bias) for bag in bags]
+            margins += [evidence(list(map(cache.__getitem__, bag)), model.bias) for bag in bags]
         return model.probability(np.array(margins, float))
 
     return score
@@ -370,6 +399,7 @@ def score_column(model: Model):
     def scored(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
         import hashlib
 
+        shared.claim_worker("toxicity", _SCORERS.clear)
         key = hashlib.sha256(ident).digest()
         if key not in _SCORERS:
             _SCORERS.clear()
@@ -382,12 +412,14 @@ def score_column(model: Model):
 
 def reject(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """``docs`` without the documents that score at or above ``threshold``."""
+    shared.modest_batches(docs.sparkSession)
     scored = score_column(train(docs, labels))
     kept = shared.packed(docs, "text").withColumn("score", scored(F.col("text"))).where(F.col("score") < threshold)
     return shared.unpacked(kept, docs.columns)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    shared.modest_batches(spark)
     docs, labels = shared.table(spark, sf_dir, "documents"), shared.table(spark, sf_dir, "labels")
     scored = score_column(train(docs, labels))
     return docs.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), scored(F.col("text")).alias("score")).withColumn("predicted", F.when(F.col("score") >= THRESHOLD, 1).otherwise(0).cast("int"))
