@@ -41,6 +41,14 @@ def test_sinks(spark, tmp_path):
     assert spark.read.parquet(str(tmp_path / "state")).count() == 5
 
 
+def test_bucketed_edges_expand_without_moving(spark):
+    g = make(spark, [(k, k + 1) for k in range(200)])
+    write_edges(g.edges, buckets=4, name="bucketed_edges", mode="overwrite")
+    ends = spark.table("bucketed_edges").groupBy("src").count()
+    assert "Exchange" not in ends._jdf.queryExecution().executedPlan().toString() and ends.count() == 201
+    spark.sql("DROP TABLE bucketed_edges")
+
+
 def test_scan_is_pruned_and_pushed(spark, tiny):
     plan = table(spark, tiny, "orders", ["o_orderkey"], F.col("o_custkey") > 5)._jdf.queryExecution().executedPlan().toString()
     assert "o_totalprice" not in plan and "GreaterThan(o_custkey,5)" in plan
@@ -74,6 +82,24 @@ def test_other_windows_have_every_edge(spark, tiny, frame):
     assert total == table(spark, tiny, "events").count() * (2 if "slide" in frame else 1)
 
 
+def test_late_rows_are_counted(spark, tmp_path):
+    import datetime as dt
+
+    folder = str(tmp_path / "late")
+    day = dt.datetime(2024, 1, 2)
+
+    def put(k, at):
+        spark.createDataFrame([(k, at, 1, "a", 1.0, '{"k": 1}')], streaming.edges.EVENT_SCHEMA).coalesce(1).write.mode("append").parquet(folder)
+
+    put(1, day)
+    put(2, day + dt.timedelta(hours=5))
+    put(3, day - dt.timedelta(days=1))
+    stream = streaming.degree_window(streaming.edge_stream(streaming.event_source(spark, folder), "10 minutes"), "1 hour")
+    query = stream.writeStream.format("memory").queryName("late").outputMode("append").option("checkpointLocation", str(tmp_path / "state")).trigger(availableNow=True).start()
+    query.awaitTermination()
+    assert streaming.dropped_rows(query) == 1
+
+
 def test_transitions_across_batches(spark, tiny, tmp_path):
     got = run_stream(streaming.transitions(staged(spark, tiny, tmp_path)), "moves", "append")
     from wavefront.graphs import event_path

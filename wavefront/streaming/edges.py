@@ -77,3 +77,8 @@ def refresh_levels(g: Graph, levels: DataFrame, added: DataFrame, max_rounds: in
         current, _ = cut(current.unionByName(better).groupBy("vid").agg(F.min("level").alias("level")), "levels")
         closer = ops.expand(whole, better, apply={"next": F.col("level") + 1}, emit=None).select("vid", F.col("next").alias("level"))
     raise RuntimeError("levels did not settle")
+
+
+def dropped_rows(query) -> int:
+    """Rows a streaming query's watermark has dropped so far."""
+    return sum(int(op.get("numRowsDroppedByWatermark", 0)) for progress in query.recentProgress for op in progress["stateOperators"])
