@@ -94,3 +94,10 @@ def test_priority_split(spark):
 
 def test_edge_numbers(spark):
     assert rows(make(spark, [(0, 1), (1, 2)]).with_eid().select("src", "dst", "eid")) == [(0, 1, 1), (1, 0, 2), (1, 2, 3), (2, 1, 4)]
+
+
+def test_visited_vertices_do_not_meet_every_edge(spark):
+    g = make(spark, K4)
+    plan = ops.unseen(ops.expand(g, ids(spark, 0)), ids(spark, 0, 1))
+    text = plan._jdf.queryExecution().executedPlan().toString()
+    assert "LeftAnti" not in text and "LeftOuter" in text and rows(plan) == [(2,), (3,)]

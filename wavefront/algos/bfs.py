@@ -56,8 +56,10 @@ def bfs(
             got = rings.append(found, r + 1, n=rows())["n"]
         else:
             visits = ops.expand(g, frontier, dedup=False, balance=balance)
-            fresh = visits.join(rings.all().select("vid"), "vid", "left_anti")
-            fresh = ops.select(fresh, dedup=culling) if idempotent else fresh.distinct()
+            if idempotent:
+                fresh = ops.select(ops.unseen(visits, rings.all().select("vid").distinct()), dedup=culling)
+            else:
+                fresh = ops.unseen(visits.distinct(), rings.all())
             got = rings.append(fresh, r + 1, n=rows())["n"]
         reached[0] += got
         return got
@@ -102,7 +104,7 @@ def bfs_unrolled(g: Graph, source: int, hops: int = 4, max_rounds: int | None =
         frontier, met = store.ring(r).where(F.col("level") == done[0]).select("vid"), store.all().select("vid")
         found = None
         for k in range(1, hops + 1):
-            frontier = ops.expand(g, frontier).join(met, "vid", "left_anti")
+            frontier = ops.unseen(ops.expand(g, frontier), met)
             met = met.unionByName(frontier)
             here = frontier.withColumn("level", F.lit(done[0] + k))
             found = here if found is None else found.unionByName(here)

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from ..graph import Graph
 from ..operators import frontier as fr
+from ..operators import ops
 from ..plans.loop import Rings, Run
 from ..storage import rows
 
@@ -25,7 +26,7 @@ def betweenness(g: Graph, sources: Sequence[int], style: str = "push", halve: bo
     depth, size = 0, len(sources)
     while size:
         step = rings.ring(depth).withColumnRenamed("vid", "src").join(g.edges.select("src", "dst"), "src")
-        fresh = step.groupBy("s", F.col("dst").alias("vid")).agg(F.sum("sigma").alias("sigma")).join(rings.all().select("s", "vid"), ["s", "vid"], "left_anti")
+        fresh = ops.unseen(step.groupBy("s", F.col("dst").alias("vid")).agg(F.sum("sigma").alias("sigma")), rings.all(), "s", "vid")
         size = rings.append(fresh, depth + 1, n=rows())["n"]
         depth += 1
     sums = Rings(g.spark, "delta", "s long, vid long, sigma double, delta double")

@@ -179,6 +179,16 @@ def gather(
     return asked.join(reduced, "vid", "left").select("vid", filled.alias("reduced"))
 
 
+def unseen(found: DataFrame, visited: DataFrame, *keys: str) -> DataFrame:
+    """Rows of ``found`` whose keys are not in ``visited`` (unique by the keys).
+
+    Written as an outer join: the optimiser would push an anti-join below the expansion that made ``found``, to all
+    edges of the graph, where it costs a shuffle of them each round.
+    """
+    keys = keys or ("vid",)
+    return found.join(visited.select(*keys, F.lit(True).alias("was_seen")), list(keys), "left").where(F.col("was_seen").isNull()).drop("was_seen")
+
+
 def apply(items: DataFrame, functions: Mapping[str, Column]) -> DataFrame:
     """Compute: per-item work, the frontier unchanged.  Catalyst fuses it with its neighbours in the plan."""
     return items.withColumns(dict(functions))
@@ -238,4 +248,4 @@ def first_visits(frontier: DataFrame, order: str = "vid") -> DataFrame:
     return frontier.withColumn("visit", F.row_number().over(Window.partitionBy("vid").orderBy(order))).where("visit = 1").drop("visit")
 
 
-__all__ = ["ALL", "adjacency_chunks", "apply", "cull", "cull_globally", "expand", "first_visits", "gather", "intersect", "pull", "pull_step", "select"]
+__all__ = ["ALL", "adjacency_chunks", "apply", "cull", "cull_globally", "expand", "first_visits", "gather", "intersect", "pull", "pull_step", "select", "unseen"]

@@ -139,8 +139,9 @@ def lower(plan: FrontierPlan, g: Graph, max_rounds: int | None = None) -> Run:
             found = ops.pull(g, fr.complement(g.vertices, rings.all()), rings.ring(r))
         else:
             found = one_round(plan, g, rings.ring(r))
-        fresh = found.select("vid").join(rings.all().select("vid"), "vid", "left_anti")
-        got = rings.append(fresh if plan.idempotent else fresh.distinct(), r + 1, n=rows())["n"]
+        found, visited = found.select("vid"), rings.all().select("vid")
+        fresh = ops.unseen(found, visited.distinct()) if plan.idempotent else ops.unseen(found.distinct(), visited)
+        got = rings.append(fresh, r + 1, n=rows())["n"]
         met[0] += got
         return got
 
