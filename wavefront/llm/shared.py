@@ -33,6 +33,17 @@ def shared_dir(spark: SparkSession) -> str:
     return sc.getCheckpointDir().rstrip("/")
 
 
+_MADE: list[str] = []
+
+
+@atexit.register
+def _sweep() -> None:
+    """Local folders made here go when this driver process ends, as the DataFrames that read them do."""
+    for path in _MADE:
+        if path.startswith(("file:", "/")):
+            shutil.rmtree("/" + path.removeprefix("file:").lstrip("/"), ignore_errors=True)
+
+
 def durable(df: DataFrame, label: str = "cut") -> DataFrame:
     """Write ``df`` once as Parquet in the shared folder and read it back.
 
@@ -41,6 +52,7 @@ def durable(df: DataFrame, label: str = "cut") -> DataFrame:
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+    _MADE.append(path)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
