@@ -8,7 +8,6 @@ an ``Observation``; only those few numbers reach the driver.
 from __future__ import annotations
 
 import time
-import uuid
 from collections.abc import Callable
 from dataclasses import asdict, dataclass, field
 
@@ -56,7 +55,7 @@ class Rings:
     """Rows appended round by round: ``append(df, r)`` writes one partition, ``all()`` reads every one so far."""
 
     def __init__(self, spark: SparkSession, label: str, schema: T.StructType | str):
-        self.spark, self.path = spark, f"{storage.shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+        self.spark, self.path = spark, storage.fresh_path(spark, label)
         schema = T._parse_datatype_string(schema) if isinstance(schema, str) else schema
         self.schema = T.StructType([*schema.fields, T.StructField("ring", T.IntegerType())])
         self.columns = [f.name for f in schema.fields]

@@ -33,10 +33,27 @@ def shared_dir(spark: SparkSession) -> str:
     return sc.getCheckpointDir().rstrip("/")
 
 
+_MADE: list[str] = []
+
+
+def fresh_path(spark: SparkSession, label: str) -> str:
+    """A new folder in the shared one; local ones go when this driver process ends, as its DataFrames do."""
+    path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+    _MADE.append(path)
+    return path
+
+
+@atexit.register
+def _sweep() -> None:
+    for path in _MADE:
+        if path.startswith(("file:", "/")):
+            shutil.rmtree("/" + path.removeprefix("file:").lstrip("/"), ignore_errors=True)
+
+
 def cut(df: DataFrame, label: str = "cut", **counters: Column) -> tuple[DataFrame, dict[str, int]]:
     """Write ``df`` once as Parquet in the shared folder; returns it read back, and ``counters`` seen by the same job."""
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+    path = fresh_path(spark, label)
     seen: dict[str, int] = {}
     if counters:
         seen = watched_write(df, path, counters)
