@@ -28,6 +28,11 @@ def timed(action) -> float:
     return time.perf_counter() - began
 
 
+def best(action, times: int = 2) -> float:
+    """The shortest of some runs, so that neither side of a ratio pays for compiling code."""
+    return min(timed(action) for _ in range(times))
+
+
 def materialise(df) -> None:
     df.write.format("noop").mode("overwrite").save()
 
@@ -65,10 +70,10 @@ def main() -> None:
             measures[f"bfs_{label}_{name}"] = {"ms": round(sum(r.wall_ms for r in run.rounds)), "rounds": len(run.rounds), "peak_mteps": round(top, 3), "rounds_near_peak": near}
         for style in ("pull", "push"):
             measures[f"pagerank_ms_{style}_{name}"] = round(1000 * timed(lambda s=style: materialise(pagerank(g, iters=1, style=s).result)))
-        fused = timed(lambda: materialise(blocks.balanced_expand(g.vertices, g.edges.select("src", "dst"), need_rank=True)))
-        passes = timed(lambda: materialise(multi_pass.expand(g, g.vertices)))
-        reduce_fused = timed(lambda: materialise(blocks.segment_reduce(g.vertices, g.edges, ops.F.col("w"))))
-        reduce_apart = timed(lambda: materialise(blocks.segment_reduce(g.vertices, g.edges, ops.F.col("w"), fused=False)))
+        fused = best(lambda: materialise(blocks.balanced_expand(g.vertices, g.edges.select("src", "dst"), need_rank=True)))
+        passes = best(lambda: materialise(multi_pass.expand(g, g.vertices)))
+        reduce_fused = best(lambda: materialise(blocks.segment_reduce(g.vertices, g.edges, ops.F.col("w"))))
+        reduce_apart = best(lambda: materialise(blocks.segment_reduce(g.vertices, g.edges, ops.F.col("w"), fused=False)))
         measures[f"speedup_fused_{name}"] = {"expand": round(passes / fused, 2), "reduce": round(reduce_apart / reduce_fused, 2)}
         measures[f"balance_ms_{name}"] = {s: round(1000 * timed(lambda w=s: materialise(ops.expand(g, g.vertices, emit="edge", balance=w)))) for s in ("edges", "vertices", "classes", "salt")}
     measures["geomean_speedup_expand"] = round(metrics.geomean_speedup([(1.0, measures[f"speedup_fused_{n}"]["expand"]) for n in ("buyer_seller", "supply", "rmat")]), 3)
