@@ -104,6 +104,19 @@ def test_pack_lengths(seed):
     assert (rounded >= lengths).all() and len(set(rounded.tolist())) <= 16
 
 
+@pytest.mark.parametrize("n", (50, 1500))
+def test_pack_lengths_five_to_a_sequence(n):
+    for lengths in (np.full(n, 200), np.random.default_rng(n).integers(193, 205, n)):
+        filled = np.bincount(packing.pack_lengths(lengths)[0], lengths)
+        assert filled.max() <= 1024 and len(filled) == -(-n // 5)
+
+
+def test_freed_room_is_filled():
+    left = {300: 1, 250: 1, 200: 3}
+    kept, need = packing._affordable([300, 250, 250], left, 1024)
+    assert all(need[s] <= left[s] for s in kept) and sum(kept) == 950
+
+
 def test_template_language():
     def render(source, **names):
         return "".join(t for t, _ in chat_format.renderer(chat_format.fold(chat_format.parse(source)))(names))

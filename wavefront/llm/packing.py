@@ -7,8 +7,8 @@ sequences of their own.  The others are packed:
 1. *Linear grouping*: large lengths are sorted and dealt into groups of equal
    cardinality, each rounded up to its longest member, which leaves few sizes.
 2. *Configurations*: for these sizes and their counts, sequence patterns are searched from
-   the largest size down, each time the fullest completion by one, two or three further
-   sizes, used as often as the counts allow.
+   the largest size down, each time the fullest completion by further sizes, as many as fit,
+   used as often as the counts allow.
 3. *Substitution*: real documents take the slots of their group; what rounding left over
    stays as room.
 4. *Best fit*: small documents go, longest first, to the fullest sequence that holds them.
@@ -79,34 +79,23 @@ def linear_groups(lengths: np.ndarray, groups: int) -> np.ndarray:
 
 
 def fullest(sizes: np.ndarray, room: int) -> list[int]:
-    """At most three of ``sizes`` (ascending, repeats allowed) that fill ``room`` best; fewer items win ties."""
-    fit = sizes[sizes <= room]
-    if not len(fit):
+    """As many of ``sizes`` (ascending, repeats allowed) as fill ``room`` best; fewer items win ties."""
+    fit = [int(s) for s in sizes[sizes <= room]]
+    if not fit:
         return []
-    best, chosen = int(fit[-1]), [int(fit[-1])]
-    if best == room:
-        return chosen
-
-    def completed(spent: np.ndarray) -> np.ndarray:
-        at = np.searchsorted(fit, room - spent, side="right") - 1
-        return spent + np.where(at >= 0, fit[np.maximum(at, 0)], 0)
-
-    two = completed(fit)
-    if two.max() > best:
-        k = int(two.argmax())
-        best, chosen = int(two[k]), [int(fit[k]), int(two[k] - fit[k])]
-        if best == room:
-            return chosen
-    shorter = fit[: np.searchsorted(fit, room - 2 * int(fit[0]), side="right")]
-    if len(shorter):
-        spent = (shorter[:, None] + shorter[None, :]).ravel()
-        spent = np.unique(spent[spent <= room])
-        three = completed(spent)
-        if len(three) and three.max() > best:
-            k = int(three.argmax())
-            pair, rest = int(spent[k]), int(three[k] - spent[k])
-            first = next(int(a) for a in shorter[::-1] if pair - a in shorter)
-            chosen = [first, pair - first] + ([rest] if rest else [])
+    inside = (2 << room) - 1
+    sums = [1]  # bit n of sums[k]: k items can add up to n
+    while sums[-1] and not sums[-1] >> room & 1:
+        longer = 0
+        for s in fit:
+            longer |= sums[-1] << s
+        sums.append(longer & inside)
+    best = max(x.bit_length() for x in sums) - 1
+    items = next(k for k, x in enumerate(sums) if x.bit_length() - 1 == best)
+    chosen = []
+    for k in range(items - 1, -1, -1):
+        chosen.append(next(s for s in reversed(fit) if s <= best and sums[k] >> (best - s) & 1))
+        best -= chosen[-1]
     return chosen
 
 
@@ -120,7 +109,7 @@ def configurations(sizes: np.ndarray, counts: np.ndarray, capacity: int) -> list
         need = {s: pattern.count(s) for s in pattern}
         times = min(left[s] // n for s, n in need.items())
         if not times:  # too few of a size for its repeats: take what there is, once
-            pattern, need = _affordable(pattern, left)
+            pattern, need = _affordable(pattern, left, capacity)
             times = 1
         out.append((pattern, times))
         for s, n in need.items():
@@ -130,11 +119,14 @@ def configurations(sizes: np.ndarray, counts: np.ndarray, capacity: int) -> list
     return out
 
 
-def _affordable(pattern: list[int], left: dict[int, int]) -> tuple[list[int], dict[int, int]]:
+def _affordable(pattern: list[int], left: dict[int, int], capacity: int) -> tuple[list[int], dict[int, int]]:
+    """What the counts allow of ``pattern``; other sizes take the freed room until none fits."""
     kept: list[int] = []
-    for s in pattern:
-        if kept.count(s) < left[s]:
-            kept.append(s)
+    while pattern:
+        for s in pattern:
+            if kept.count(s) < left[s]:
+                kept.append(s)
+        pattern = fullest(np.array([s for s in sorted(left) if kept.count(s) < left[s]], np.int64), capacity - sum(kept))
     return kept, {s: kept.count(s) for s in kept}
 
 
