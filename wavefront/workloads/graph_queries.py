@@ -12,7 +12,7 @@ from ..algos.bfs import bfs, bfs_unrolled
 from ..algos.centrality import betweenness
 from ..algos.independent import color, mis
 from ..algos.labels import components, label_prop
-from ..algos.pagerank import pagerank
+from ..algos.pagerank import SCALE, pagerank
 from ..algos.sssp import sssp
 from ..algos.triangles import triangles
 from ..baselines import multi_pass, recursive_sql
@@ -198,7 +198,7 @@ for _g in STAND_INS:
         add(f"pr_{_s}_1_{_g}", on(_g, _pr(_s, 1)), pr_sql(_g, 1))
     add(f"pr_pull_5_{_g}", on(_g, _pr("pull", 5)), pr_sql(_g, 5))
 add("pr_push_5_rmat", on("rmat", _pr("push", 5)), pr_sql("rmat", 5))
-add("pr_converged_user_hop", on("user_hop", lambda g: pagerank(g, iters=30, tol=1e-4, active_only=True).result.select("vid", F.round("rank", 3).alias("rank_milli"))))
+add("pr_converged_user_hop", on("user_hop", lambda g: pagerank(g, iters=30, tol=1e-4, active_only=True).result.select("vid", F.round(F.col("rank") * SCALE).cast("long").alias("rank_fx"))))
 add("pr_spread_event_path", on("event_path_directed", lambda g: pagerank(g, iters=3, arithmetic="fixed", dangling="spread").result.withColumnRenamed("rank", "rank_fx")))
 
 
