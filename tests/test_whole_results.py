@@ -2,6 +2,12 @@
 
 from collections import defaultdict
 
+import pytest
+from conftest import rows
+from micro import K4, make
+
+from wavefront import metrics
+from wavefront.algos.independent import color
 from wavefront.algos.pagerank import SCALE
 from wavefront.graphs import build
 from wavefront.workloads import QUERIES
@@ -21,3 +27,17 @@ def test_converged_ranks_keep_their_order(spark, tiny):
         rank = new
     got = {r.vid: r.rank_fx / SCALE for r in QUERIES["pr_converged_user_hop"](spark, tiny).collect()}
     assert got.keys() == rank.keys() and sum(abs(got[v] - rank[v]) for v in rank) < 6e-4
+
+
+def test_uncoloured_ends_are_violations(spark):
+    g = make(spark, K4)
+    assert rows(metrics.color_violations(g, color(g, max_rounds=1).result)) == [(6,)]
+    assert rows(metrics.color_violations(g, color(g).result.where("vid > 0"))) == [(3,)]
+
+
+@pytest.mark.parametrize("key", ["color_two_sided_violations_geo", "color_fixed_hash_violations_geo"])
+def test_violations_are_counted_on_full_colourings(spark, tiny, key, monkeypatch):
+    seen = []
+    count = metrics.color_violations
+    monkeypatch.setattr(metrics, "color_violations", lambda g, colors: seen.append(colors.where("color < 0").count()) or count(g, colors))
+    assert rows(QUERIES[key](spark, tiny)) == [(0,)] and seen == [0]

@@ -220,8 +220,8 @@ for _g in ("user_hop", "coorder", "geo", "rmat"):
 _last = f"(SELECT v, coalesce(c, -1) AS c FROM rounds WHERE r = {COLOR_ROUNDS})"
 add("color_stats_coorder", on("coorder", lambda g: metrics.color_stats(color(g, max_rounds=COLOR_ROUNDS).result)), with_edges("coorder", color_cte(COLOR_ROUNDS), f"SELECT c AS color, count(*) AS n FROM {_last} GROUP BY c"))
 add("color_violations_coorder", on("coorder", lambda g: metrics.color_violations(g, color(g).result)), "SELECT 0::BIGINT AS n_violations")
-add("color_two_sided_violations_geo", on("geo", lambda g: metrics.color_violations(g, color(g, two_sided=True, max_rounds=4).result)), "SELECT 0::BIGINT AS n_violations")
-add("color_fixed_hash_violations_geo", on("geo", lambda g: metrics.color_violations(g, color(g, rehash=False, max_rounds=4).result)), "SELECT 0::BIGINT AS n_violations")
+add("color_two_sided_violations_geo", on("geo", lambda g: metrics.color_violations(g, color(g, two_sided=True).result)), "SELECT 0::BIGINT AS n_violations")
+add("color_fixed_hash_violations_geo", on("geo", lambda g: metrics.color_violations(g, color(g, rehash=False).result)), "SELECT 0::BIGINT AS n_violations")
 
 
 def mis_cte(rounds: int) -> str:
