@@ -145,35 +145,95 @@ def test_vectors_match_brute_force(spark):
 # --- toxicity ---
 
 
+def passages(*texts):
+    return [toxicity.coded([t])[0] for t in texts]
+
+
 def test_kernel_tolerates_gaps():
-    k = toxicity.kernel(["idiot", "id-iot", "idixot", "i.d.i.o.t", "bananas", ""], ["idiot"])[:, 0]
-    assert k[0] >= 1 and k[1] == pytest.approx(k[0]) and k[3] == pytest.approx(k[0]) and 0.2 < k[2] < k[0] and k[4] == 0 and k[5] == 0
+    k = toxicity.kernel(passages("idiot", "id-iot", "idixot", "i.d.i.o.t", "i d i o t", "id iot", "bananas", ""), passages("idiot"))[:, 0]
+    assert k[0] >= 1 and k[1] == k[3] == k[4] == pytest.approx(k[0])
+    assert 0.2 < k[2] < k[0] and 0.2 < k[5] < k[0] and k[6] == 0 and k[7] == 0
 
 
-def test_kernel_is_the_sum_over_subsequences():
+def test_letters():
+    def read(text):
+        return "".join("?abcdefghijklmnopqrstuvwxyz_...."[c] for c in toxicity.coded([text])[0])
+
+    assert read("You, 1d10t!") == "_you_idiot_" and read("call 555-1234 now") == "_call_now_" and read("A b  c dd") == "_abc_dd_"
+    assert read("") == read(" ... ") == "" and len(read("\u00e9\U0001f600\u4e2d")) == 5
+    many = ["x", None, "", "a b c", " ", "y z", "42"] * 3
+    assert [p.tolist() for p in toxicity.coded(many)] == [toxicity.coded([t])[0].tolist() for t in many]
+
+
+def described(codes):
     import itertools
 
-    def described(word):
-        word, out = f"^{word}$", defaultdict(float)
-        for places in itertools.combinations(range(len(word)), toxicity.ORDER):
-            if places[-1] - places[0] < toxicity.WINDOW:
-                out["".join(word[p] for p in places)] += toxicity.DECAY ** (places[-1] - places[0] - toxicity.ORDER + 1)
-        return out
+    out, norm = defaultdict(float), 0.0
+    for places in itertools.combinations(range(len(codes)), toxicity.ORDER):
+        if places[-1] - places[0] < toxicity.REACH:
+            weight = toxicity.DECAY ** (places[-1] - places[0] - toxicity.ORDER + 1)
+            out[tuple(codes[list(places)])] += weight
+            norm += weight**2
+    return out, norm**0.5
 
-    def norm(word):
-        word = f"^{word}$"
-        return sum(toxicity.DECAY ** (2 * (p[-1] - p[0] - toxicity.ORDER + 1)) for p in itertools.combinations(range(len(word)), toxicity.ORDER) if p[-1] - p[0] < toxicity.WINDOW) ** 0.5
 
-    for a, b in (("abcdabef", "abcxdef"), ("mississippi", "missouri"), ("word", "sword")):
-        x, y = described(a), described(b)
-        assert toxicity.kernel([a], [b])[0, 0] == pytest.approx(sum(v * y[u] for u, v in x.items()) / norm(a) / norm(b))
+def test_kernel_is_the_sum_over_subsequences():
+    for a, b in (("abcdabef", "abcxdef"), ("mississippi", "missouri"), ("two words", "to words")):
+        (x, nx), (y, ny) = (described(p) for p in passages(a, b))
+        assert toxicity.kernel(passages(a), passages(b))[0, 0] == pytest.approx(sum(v * y[u] for u, v in x.items()) / nx / ny)
 
 
 def test_folded_model_equals_kernel_expansion():
-    marks, weights = ["idiot", "stupid", "clowns"], np.array([1.5, -0.5, 2.0])
+    """Running sums over whole numbers give the kernel expansion, for every passage of texts of any length."""
+    marks, weights = passages("you idiot", "stupid", "clowns"), np.array([1.5, -0.5, 2.0])
     model = toxicity.folded(marks, weights, -0.3)
-    words = ["idiotic", "stupidity", "table", "xclownsx", "i-d-i-o-t"]
-    assert np.allclose(model.margins(words, model.dense()), toxicity.kernel(words, marks) @ weights - 0.3)
+    docs = toxicity.coded(["some idiotic stupidity at a table for xclownsx and an i-d-i-o-t", "clown", "", "a b"])
+    codes, doc, first, last = toxicity.laid_out(docs)
+    want = toxicity.kernel([codes[a:b] for a, b in zip(first, last)], marks) @ weights - 0.3
+    got = toxicity.passage_margins(codes, first, last, model.tables(), model.bias)
+    assert np.allclose(got, want, atol=1e-4) and np.allclose(toxicity.margins_by_parts(codes, first, last, model.tables(), model.bias), got)
+    best = [max([want[i] for i in np.flatnonzero(doc == k)], default=-0.3) for k in range(len(docs))]
+    assert np.allclose(toxicity.document_margins(docs, model.tables(), model.bias), best, atol=1e-4)
+
+
+def test_long_texts_keep_every_passage(monkeypatch):
+    rnd = np.random.default_rng(0)
+    text = " ".join(rnd.choice(WORDS, 3000)) + " you idiot " + "x" * 500
+    model = toxicity.folded(passages("idiot"), np.array([1.0]), 0.0)
+    whole = toxicity.document_margins(toxicity.coded([text, "no"]), model.tables(), 0.0)
+    monkeypatch.setattr(toxicity, "BATCH_CHARS", 300)
+    assert (toxicity.document_margins(toxicity.coded([text, "no"]), model.tables(), 0.0) == whole).all() and whole[0] > 0.3
+    covered = np.zeros(1000, int)
+    for part in toxicity.segments(np.arange(1000)):
+        for a in toxicity.starts_of(len(part)):
+            covered[part[a : a + toxicity.SPAN]] += 1
+    starts = toxicity.starts_of(1000)
+    want = np.zeros(1000, int)
+    for a in starts:
+        want[a : a + toxicity.SPAN] += 1
+    assert (covered == want).all() and want.min() >= 1
+
+
+def test_svm_meets_a_dense_solver():
+    rnd = np.random.default_rng(5)
+    x = rnd.standard_normal((120, 6))
+    y = np.where(x @ rnd.standard_normal(6) + 0.5 * rnd.standard_normal(120) > 0.3, 1.0, -1.0)
+    cost = rnd.uniform(0.5, 3, 120)
+    w, bias = toxicity.squared_hinge(x, y, cost)
+    z = np.c_[x, np.ones(120)]
+    v = np.zeros(7)
+    for _ in range(40_000):  # plain gradient descent
+        slack = np.maximum(0, 1 - y * (z @ v))
+        v -= 5e-4 * (np.r_[v[:-1], 1e-6 * v[-1]] - z.T @ (cost * slack * y))
+    assert np.allclose(np.r_[w, bias], v, atol=1e-5)
+
+
+def test_nystroem_features_reproduce_the_kernel_on_landmarks():
+    marks = passages("you idiot", "stupid one", "clowns all", "table for two", "word by word")
+    square = toxicity.kernel(marks, marks)
+    values, vectors = np.linalg.eigh(square)
+    features = square @ (vectors / np.sqrt(values))
+    assert values.min() > toxicity.SMALLEST and np.allclose(features @ features.T, square, atol=1e-5)
 
 
 def test_toxicity_on_held_out_rows(spark):
