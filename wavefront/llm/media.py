@@ -8,7 +8,8 @@ timestamp and byte range, besides tracks and cues.  ``packets`` does it for a co
 
 Defined cases: null text is empty; the payload is never empty (one frame of blanks);
 equal texts give equal bytes; texts of any length are stored whole; repeated rows and
-null ids pass through; an empty table gives no rows; a damaged file raises ``MediaError``.
+null ids pass through; an empty table gives no rows; a damaged file raises ``MediaError`` and
+nothing else, whatever its bytes.
 """
 
 from __future__ import annotations
@@ -37,6 +38,9 @@ TRACK, TRACK_NUMBER, TRACK_UID, TRACK_TYPE, CODEC, LACING_FLAG, AUDIO, FREQUENCY
 CLUSTER_TIME, SIMPLE_BLOCK, BLOCK_GROUP, BLOCK = 0xE7, 0xA3, 0xA0, 0xA1
 CUE_POINT, CUE_TIME, CUE_PLACES, CUE_TRACK, CUE_CLUSTER = 0xBB, 0xB3, 0xB7, 0xF7, 0xF1
 NESTED = {EBML, SEGMENT, INFO, TRACKS, CLUSTER, CUES, TRACK, AUDIO, BLOCK_GROUP, CUE_POINT, CUE_PLACES}
+#: What cannot be inside a segment or cluster of unknown size, and so ends it.
+SEEK_HEAD, TAGS, CHAPTERS, ATTACHMENTS = 0x114D9B74, 0x1254C367, 0x1043A770, 0x1941A469
+ENDS = {SEGMENT: {EBML, SEGMENT}, CLUSTER: {EBML, SEGMENT, INFO, TRACKS, CLUSTER, CUES, SEEK_HEAD, TAGS, CHAPTERS, ATTACHMENTS}}
 NO_LACING, XIPH, FIXED, EBML_LACING = 0, 1, 2, 3
 
 
@@ -161,68 +165,106 @@ def lace_sizes(data: bytes, at: int, end: int, mode: int) -> tuple[list[int], in
 
 
 def parse(data: bytes) -> Parsed:
-    out = Parsed()
-    state = {"scale": 1_000_000, "time": 0, "segment": 0, "cue": [0, 0, 0], "track": {}}
-
-    def walk(at: int, end: int, parent: int) -> None:
-        while at < end:
+    """Tracks, cues and packets of a file; ``MediaError`` if its bytes cannot be followed.
+
+    Open elements are kept on a list, so depth costs no call.  An element of unknown size ends with its parent or at the
+    first element that cannot be inside it, as live files have it.
+    """
+    try:
+        return _Walk(data).out
+    except MediaError:
+        raise
+    except (IndexError, KeyError, ValueError, ArithmeticError, struct.error) as fault:
+        raise MediaError(f"the file is damaged: {fault!r}") from fault
+
+
+class _Walk:
+    def __init__(self, data: bytes):
+        self.data, self.out = data, Parsed()
+        self.scale, self.time, self.segment = 1_000_000, 0, 0
+        self.cue, self.track = [0, 0, 0], {}
+        held: list[tuple[int, int, bool]] = []  # (id, end, of unknown size)
+        at = 0
+        while at < len(data):
+            while held and at >= held[-1][1]:
+                self.close(held.pop()[0])
             w = _width(data, at)
             ident, (length, begin) = int.from_bytes(data[at : at + w], "big"), read_size(data, at + w)
+            while held and held[-1][2] and ident in ENDS.get(held[-1][0], ()):
+                self.close(held.pop()[0])
+            end = held[-1][1] if held else len(data)
             stop = end if length is None else begin + length
-            if stop > end:
+            if stop > end or begin > end:
                 raise MediaError(f"element {ident:x} at byte {at} ends beyond its parent")
-            body = data[begin:stop] if ident not in NESTED and stop - begin <= 64 else b""
-            if ident == SEGMENT:
-                state["segment"] = begin
-            elif ident == CLUSTER:
-                out.clusters += 1
-            elif ident == TRACK:
-                state["track"] = {}
-            elif ident == CUE_POINT:
-                state["cue"] = [0, 0, 0]
-            elif ident == DOC_TYPE:
-                out.doc_type = body.decode("ascii")
-            elif ident == SCALE:
-                state["scale"] = int.from_bytes(body, "big")
-            elif ident == CLUSTER_TIME:
-                state["time"] = int.from_bytes(body, "big")
-            elif ident == CODEC:
-                state["track"]["codec"] = body.decode("ascii")
-            elif ident in (TRACK_NUMBER, TRACK_TYPE, CHANNELS, DEPTH):
-                state["track"][ident] = int.from_bytes(body, "big")
-            elif ident == FREQUENCY:
-                state["track"]["rate"] = struct.unpack(">d" if len(body) == 8 else ">f", body)[0]
-            elif ident in (CUE_TIME, CUE_TRACK, CUE_CLUSTER):
-                state["cue"][(CUE_TIME, CUE_TRACK, CUE_CLUSTER).index(ident)] = int.from_bytes(body, "big")
-            elif ident in (SIMPLE_BLOCK, BLOCK):
-                packets_of(begin, stop, ident)
             if ident in NESTED:
-                walk(begin, stop, ident)
-            if ident == TRACK:
-                kept = state["track"]
-                out.tracks[kept[TRACK_NUMBER]] = {"type": kept.get(TRACK_TYPE), "codec": kept.get("codec"), "rate": kept.get("rate", RATE), "channels": kept.get(CHANNELS, 1), "depth": kept.get(DEPTH)}
-            elif ident == CUE_POINT:
-                ms, track, place = state["cue"]
-                out.cues.append((ms * state["scale"] // 1_000_000, track, state["segment"] + place))
-            at = stop
-
-    def packets_of(begin: int, stop: int, ident: int) -> None:
+                self.open(ident, begin)
+                held.append((ident, stop, length is None))
+                at = begin
+            else:
+                self.leaf(ident, begin, stop)
+                at = stop
+        while held:
+            self.close(held.pop()[0])
+        if self.out.doc_type not in ("matroska", "webm"):
+            raise MediaError("no document type of this format")
+
+    def open(self, ident: int, begin: int) -> None:
+        if ident == SEGMENT:
+            self.segment = begin
+        elif ident == CLUSTER:
+            self.out.clusters += 1
+        elif ident == TRACK:
+            self.track = {}
+        elif ident == CUE_POINT:
+            self.cue = [0, 0, 0]
+
+    def close(self, ident: int) -> None:
+        if ident == TRACK:
+            kept = self.track
+            self.out.tracks[kept[TRACK_NUMBER]] = {"type": kept.get(TRACK_TYPE), "codec": kept.get("codec"), "rate": kept.get("rate", RATE), "channels": kept.get(CHANNELS, 1), "depth": kept.get(DEPTH)}
+        elif ident == CUE_POINT:
+            ms, track, place = self.cue
+            self.out.cues.append((ms * self.scale // 1_000_000, track, self.segment + place))
+
+    def leaf(self, ident: int, begin: int, stop: int) -> None:
+        if ident in (SIMPLE_BLOCK, BLOCK):
+            self.packets_of(begin, stop, ident)
+            return
+        body = self.data[begin:stop] if stop - begin <= 64 else b""
+        if ident == DOC_TYPE:
+            self.out.doc_type = body.decode("ascii")
+        elif ident == SCALE:
+            self.scale = int.from_bytes(body, "big")
+        elif ident == CLUSTER_TIME:
+            self.time = int.from_bytes(body, "big")
+        elif ident == CODEC:
+            self.track["codec"] = body.decode("ascii")
+        elif ident in (TRACK_NUMBER, TRACK_TYPE, CHANNELS, DEPTH):
+            self.track[ident] = int.from_bytes(body, "big")
+        elif ident == FREQUENCY:
+            self.track["rate"] = struct.unpack(">d" if len(body) == 8 else ">f", body)[0]
+        elif ident in (CUE_TIME, CUE_TRACK, CUE_CLUSTER):
+            self.cue[(CUE_TIME, CUE_TRACK, CUE_CLUSTER).index(ident)] = int.from_bytes(body, "big")
+
+    def packets_of(self, begin: int, stop: int, ident: int) -> None:
+        out = self.out
         out.blocks += 1
-        track, at = read_size(data, begin)
-        relative, flags = struct.unpack_from(">hB", data, at)
-        sizes, at = lace_sizes(data, at + 3, stop, flags >> 1 & 3)
+        track, at = read_size(self.data, begin)
+        if at + 3 > stop:
+            raise MediaError(f"the block at byte {begin} has no header")
+        relative, flags = struct.unpack_from(">hB", self.data, at)
+        sizes, at = lace_sizes(self.data, at + 3, stop, flags >> 1 & 3)
+        if min(sizes) < 0 or at + sum(sizes) > stop:
+            raise MediaError(f"the lacing of the block at byte {begin} does not fit it")
         about = out.tracks.get(track, {})
         bytes_per_s = (about.get("rate") or RATE) * about.get("channels", 1) * (about.get("depth") or 8) / 8
-        first, begun = (state["time"] + relative) * state["scale"] // 1_000_000, at
+        first, begun = (self.time + relative) * self.scale // 1_000_000, at
+        if not -(1 << 62) < first < 1 << 62 or not 0 < bytes_per_s < 1e18:
+            raise MediaError(f"the block at byte {begin} has no usable time")
         for n in sizes:
             out.packets.append((track, first + int((at - begun) * 1000 // bytes_per_s), at, n, out.clusters - 1, bool(flags & 0x80) and ident == SIMPLE_BLOCK))
             at += n
 
-    walk(0, len(data), 0)
-    if out.doc_type not in ("matroska", "webm"):
-        raise MediaError("no document type of this format")
-    return out
-
 
 def samples(data: bytes, parsed: Parsed, track: int = 1) -> bytes:
     """The stored bytes of a track, read back through its packet table."""
