@@ -37,6 +37,23 @@ CACHED_UNITS = 800_000
 CACHED_PAIRS = 400_000
 
 
+def splits(ranks: dict[bytes, int]) -> tuple[list[int], list[int]]:
+    """For every token the two tokens whose merge makes it; a single byte has itself on both sides."""
+    left, right = list(range(len(ranks))), list(range(len(ranks)))
+    for token, rank in ranks.items():
+        parts = [token[i : i + 1] for i in range(len(token))]
+        while len(parts) > 2:  # plain merging by rank, with what is known before this token
+            offers = [ranks.get(a + b, rank) for a, b in zip(parts, parts[1:])]
+            low = min(offers)
+            if low >= rank:
+                break
+            at = offers.index(low)
+            parts[at : at + 2] = [parts[at] + parts[at + 1]]
+        if len(parts) == 2:
+            left[rank], right[rank] = ranks[parts[0]], ranks[parts[1]]
+    return left, right
+
+
 class PrefixCounter:
     """Prefix tables of units under one vocabulary; ``deltas(text)`` is the table of a text."""
 
@@ -44,9 +61,12 @@ class PrefixCounter:
         import regex
 
         self.ranks = bpe.ranks(path)
-        self.longest = max(map(len, self.ranks))
+        self.left, self.right = splits(self.ranks)
+        self.merges = {a << 20 | b: rank for rank, (a, b) in enumerate(zip(self.left, self.right)) if a != rank}
+        #: Every ending of a token, with the token's rank if it is one itself: a walk back from a place stops where no token can go on.
+        self.endings: dict[bytes, int] = {token[k:]: -1 for token in self.ranks for k in range(1, len(token))} | self.ranks
         self.split = regex.compile(UNITS).findall
-        self.pairs: dict[tuple[bytes, bytes], bool] = {}
+        self.pairs: dict[int, bool] = {}
         owner = self
 
         class Tables(dict):
@@ -60,42 +80,55 @@ class PrefixCounter:
 
         self.tables = Tables()
 
-    def survives(self, left: bytes, right: bytes) -> bool:
-        """Whether two tokens stay apart when their bytes are merged by rank."""
-        known = self.pairs.get((left, right))
+    def survives(self, a: int, b: int) -> bool:
+        """Whether two neighbouring tokens stay apart when their bytes are merged by rank.
+
+        The merges inside both are undone from the last to the first; the two stay apart if at no point a merge across
+        the border would have come before the merge that is undone.
+        """
+        key = a << 20 | b
+        known = self.pairs.get(key)
         if known is None:
+            left, right, merges = self.left, self.right, self.merges
+            limit, known = 1 << 40, True
+            while True:
+                if merges.get(a << 20 | b, limit) < limit:
+                    known = False
+                    break
+                inner_a, inner_b = right[a], left[b]
+                if inner_a == a and inner_b == b:
+                    break
+                # merges run in the order of ranks, equal ranks from the left: undo the later of the two
+                if inner_b == b or (inner_a != a and a > b):
+                    a, limit = inner_a, a
+                else:
+                    b, limit = inner_b, b + 1
             if len(self.pairs) >= CACHED_PAIRS:
                 self.pairs.clear()
-            known = self.pairs[left, right] = self.merged(left + right) == [left, right]
+            self.pairs[key] = known
         return known
 
-    def merged(self, data: bytes) -> list[bytes]:
-        """Plain byte-pair merging, for the short strings of ``survives``."""
-        parts = [data[i : i + 1] for i in range(len(data))]
-        while len(parts) > 1:
-            best = min(range(len(parts) - 1), key=lambda i: self.ranks.get(parts[i] + parts[i + 1], 1 << 60))
-            joined = parts[best] + parts[best + 1]
-            if joined not in self.ranks:
-                break
-            parts[best : best + 2] = [joined]
-        return parts
-
     def piece_counts(self, piece: str) -> list[int]:
         """Tokens of piece[:1], piece[:2], ... for a string that is one pre-token at any cut."""
         data = piece.encode()
-        ranks, survives, longest = self.ranks, self.survives, self.longest
-        count, last = [0], [b""]
+        endings, survives = self.endings.get, self.survives
+        count, last, starts = [0], [-1], []
         for end in range(1, len(data) + 1):
-            for start in range(max(0, end - longest), end):
-                token = data[start:end]
-                if token in ranks and (not start or survives(last[start], token)):
+            starts.clear()
+            for start in range(end - 1, -1, -1):
+                rank = endings(data[start:end])
+                if rank is None:
+                    break
+                if rank >= 0:
+                    starts.append((start, rank))
+            for start, rank in reversed(starts):
+                if not start or survives(last[start], rank):
                     count.append(count[start] + 1)
-                    last.append(token)
+                    last.append(rank)
                     break
         if len(data) == len(piece):
             return count[1:]
-        ends = np.cumsum([len(c.encode()) for c in piece])
-        return [count[e] for e in ends]
+        return [n for n, following in zip(count[1:], data[1:] + b"x") if following & 0xC0 != 0x80]
 
     def word_counts(self, word: str) -> list[int]:
         if word in CONTRACTIONS and len(word) == 3:
