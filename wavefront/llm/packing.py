@@ -4,13 +4,13 @@ Documents become token counts once (a document's ids plus an end id); whatever i
 than a sequence is cut so that only its first piece can be short.  Full pieces are
 sequences of their own.  The others are packed:
 
-1. *Linear grouping*: large lengths are sorted and dealt into groups of equal
+1. *Linear grouping*: large lengths are sorted and dealt into ``GROUPS`` groups of equal
    cardinality, each rounded up to its longest member, which leaves few sizes.
-2. *Configurations*: for these sizes and their counts, sequence patterns are searched from
-   the largest size down, each time the fullest completion by further sizes, as many as fit,
-   used as often as the counts allow.
-3. *Substitution*: real documents take the slots of their group; what rounding left over
-   stays as room.
+2. *Configurations*: for these sizes and their counts a linear program chooses sequence patterns
+   (column generation: simplex prices, a knapsack for the pattern that saves most); its whole
+   part is used as it is, the rest is completed from the largest size down.
+3. *Substitution*: real documents take the slots of a pattern, the last slot the longest that
+   still fits, so that little of what rounding left over stays as room.
 4. *Best fit*: small documents go, longest first, to the fullest sequence that holds them.
 
 Items are dealt evenly into shards of about ``SHARD_ITEMS`` rows by a hash that differs for
@@ -23,6 +23,7 @@ are packed like others; an empty table gives no rows; other columns are ignored.
 
 from __future__ import annotations
 
+import itertools
 import zlib
 from collections.abc import Iterator
 
@@ -35,7 +36,8 @@ from . import bpe, shared
 
 CAPACITY = 1024
 END_ID = 2
-GROUPS = 2048
+GROUPS = 48
+LP_STEPS = 2000
 SMALL = 192
 SHARD_ITEMS = 20_000
 
@@ -99,10 +101,72 @@ def fullest(sizes: np.ndarray, room: int) -> list[int]:
     return chosen
 
 
+def best_pattern(sizes: np.ndarray, values: np.ndarray, capacity: int) -> tuple[float, np.ndarray]:
+    """The pattern (how many of each size) of largest value that fits: a knapsack by the number of items."""
+    room = np.arange(capacity + 1)[None, :] - sizes[:, None]
+    fits, at = room >= 0, np.maximum(room, 0)
+    best, picks = np.zeros(capacity + 1), []
+    for _ in range(capacity // int(sizes.min())):
+        offers = np.where(fits, best[at] + values[:, None], -1.0)
+        pick = offers.argmax(axis=0)
+        more = np.maximum(best, offers[pick, np.arange(capacity + 1)])
+        picks.append(np.where(more > best, pick, -1))
+        best = more
+    count, left = np.zeros(len(sizes), np.int64), capacity
+    for pick in reversed(picks):
+        if pick[left] >= 0:
+            count[pick[left]] += 1
+            left -= int(sizes[pick[left]])
+    return float(best[capacity]), count
+
+
+def fewest_sequences(sizes: np.ndarray, counts: np.ndarray, capacity: int, steps: int = LP_STEPS) -> list[tuple[np.ndarray, float]]:
+    """Patterns and how often to use each (fractions allowed) so that all sizes are served with the fewest sequences.
+
+    A linear program by column generation: the simplex keeps one pattern a size, prices come from its basis and the
+    knapsack names the pattern that would save most; it ends when none saves, or after ``steps`` (any basis serves all).
+    """
+    patterns = np.diag((capacity // sizes).astype(np.int64))
+    basis = patterns.astype(float)
+    used = counts / np.diag(basis)
+    for step in range(steps):
+        if step % 32 == 0:
+            inverse = np.linalg.inv(basis)
+        prices = np.maximum(inverse.sum(axis=0), 0)
+        value, pattern = best_pattern(sizes, prices, capacity)
+        if value <= 1 + 1e-7:
+            break
+        change = inverse @ pattern
+        grows = change > 1e-9
+        ratio = np.where(grows, used / np.where(grows, change, 1), np.inf)
+        out = int(ratio.argmin())
+        much = max(0.0, float(ratio[out]))
+        used = used - much * change
+        used[out] = much
+        patterns[:, out] = pattern
+        basis[:, out] = pattern
+        row = inverse[out] / change[out]
+        inverse = inverse - np.outer(change, row)
+        inverse[out] = row
+    return [(patterns[:, k], float(max(0.0, used[k]))) for k in np.argsort(-used, kind="stable")]
+
+
 def configurations(sizes: np.ndarray, counts: np.ndarray, capacity: int) -> list[tuple[list[int], int]]:
-    """Patterns of sizes and how often each is used; together they use every count once."""
+    """Patterns of sizes and how often each is used; together they use every count once.
+
+    The whole part of the linear program's answer first; what that leaves, from the largest size down, each time the
+    fullest completion.
+    """
     left = {int(s): int(c) for s, c in zip(sizes, counts)}
     out = []
+    for pattern, often in fewest_sequences(np.asarray(sizes), np.asarray(counts), capacity):
+        need = {int(s): int(n) for s, n in zip(sizes, pattern) if n}
+        times = min([int(often + 1e-6), *(left[s] // n for s, n in need.items())])
+        if times > 0:
+            out.append(([s for s, n in need.items() for _ in range(n)], times))
+            for s, n in need.items():
+                left[s] -= n * times
+    left = {s: n for s, n in left.items() if n}
     while left:
         largest = max(left)
         pattern = [largest, *fullest(np.array(sorted(left)), capacity - largest)]
@@ -130,19 +194,51 @@ def _affordable(pattern: list[int], left: dict[int, int], capacity: int) -> tupl
     return kept, {s: kept.count(s) for s in kept}
 
 
+class Stock:
+    """Items by length; ``take(most)`` gives one of the longest that is no longer than ``most``."""
+
+    def __init__(self, lengths: np.ndarray, items: np.ndarray):
+        self.shelves: dict[int, list[int]] = {}
+        for i in items:
+            self.shelves.setdefault(int(lengths[i]), []).append(int(i))
+        self.held = sum(1 << size for size in self.shelves)
+
+    def take(self, most: int) -> tuple[int, int] | None:
+        size = (self.held & ((2 << most) - 1)).bit_length() - 1
+        if size < 0:
+            return None
+        item = self.shelves[size].pop()
+        if not self.shelves[size]:
+            self.held &= ~(1 << size)
+        return item, size
+
+
+def substituted(patterns: list[tuple[list[int], int]], stock: Stock, capacity: int) -> list[list[int]]:
+    """Sequences of real items: each slot but the last takes the longest item its size allows, the last the longest that fits, and so on while one fits."""
+    bins = []
+    plan = itertools.chain((slots for pattern, times in patterns for slots in itertools.repeat(sorted(pattern, reverse=True), times)), itertools.repeat([]))
+    while stock.held:
+        slots, items, room = next(plan), [], capacity
+        for most in itertools.chain(slots[:-1], itertools.repeat(capacity)):
+            got = stock.take(min(most, room))
+            if got is None:
+                if most < room:
+                    continue  # nothing so short is left for this slot
+                break
+            items.append(got[0])
+            room -= got[1]
+        bins.append(items)
+    return bins
+
+
 def pack_lengths(lengths: np.ndarray, capacity: int = CAPACITY, groups: int = GROUPS, small: int = SMALL) -> tuple[np.ndarray, np.ndarray]:
     """(sequence, offset) of each length; sequences are numbered from 0 and filled without gaps."""
     lengths = np.asarray(lengths, np.int64)
     bins: list[list[int]] = []
     large = np.flatnonzero(lengths > small)
     if len(large):
-        rounded = linear_groups(lengths[large], groups)
-        stock: dict[int, list[int]] = {}
-        for i in np.argsort(lengths[large], kind="stable"):
-            stock.setdefault(int(rounded[i]), []).append(int(large[i]))
-        sizes = np.array(sorted(stock))
-        for pattern, times in configurations(sizes, np.array([len(stock[int(s)]) for s in sizes]), capacity):
-            bins += [[stock[s].pop() for s in pattern] for _ in range(times)]
+        sizes, counts = np.unique(linear_groups(lengths[large], groups), return_counts=True)
+        bins = substituted(configurations(sizes, counts, capacity), Stock(lengths, large), capacity)
     by_room: dict[int, list[int]] = {}
     for b, items in enumerate(bins):
         by_room.setdefault(capacity - int(lengths[items].sum()), []).append(b)
