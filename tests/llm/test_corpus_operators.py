@@ -305,6 +305,81 @@ def test_randomness_battery(spark):
     assert sum(found[k] for k in range(40)) >= 34 and not any(found[k] for k in range(40, 40 + len(plain)))
 
 
+def by_numpy(text):
+    """(start, end) of the spans of kind ``random``: the battery and the false-discovery step written out again."""
+    import math
+
+    def battery(token):
+        bare = token.rstrip("=")
+        for _, form, alphabet, collision in secret_scan.ENCODINGS:
+            if re.match(form, token):
+                break
+        else:
+            return 1.0
+        x, k, n = np.array([alphabet.index(c) for c in bare], float), len(alphabet), len(bare)
+        chi = ((np.bincount(x.astype(int), minlength=k) - n / k) ** 2 / (n / k)).sum()
+        free = k - 1
+        fit = ((chi / free) ** (1 / 3) - (1 - 2 / (9 * free))) / math.sqrt(2 / (9 * free))
+        high = x >= k / 2
+        above = high.sum()
+        expected = 2 * above * (n - above) / n + 1
+        inner = (expected - 1) * (expected - 2) / (n - 1)
+        runs = (1 + (high[1:] != high[:-1]).sum() - expected) / math.sqrt(inner) if inner > 0 else 99
+        d = x - x.mean()
+        serial = (d[1:] * d[:-1]).sum() / (d * d).sum() * math.sqrt(n) if (d * d).sum() > 1e-9 else 99
+        offset = n * (k * collision - 1)
+        z = (chi - free - offset) / math.sqrt(2 * (free + 2 * offset))
+        return 1 / (1 + math.exp(-(1.5976 * z + 0.07056 * z**3))) if fit <= 3.29 and abs(runs) <= 3.29 and abs(serial) <= 3.29 else 1.0
+
+    spans = [(m.start(), m.end(), battery(m[0])) for m in re.finditer(secret_scan.CANDIDATE, text or "")]
+    if not spans:
+        return []
+    mean = np.mean([b - a for a, b, _ in spans])
+    weighted = [(a, b, p * mean / (b - a)) for a, b, p in spans]
+    ranked = sorted(p for _, _, p in weighted)
+    limit = max([p for i, p in enumerate(ranked, 1) if p <= secret_scan.FDR * i / len(ranked)], default=-1)
+    return [(a, b) for a, b, p in weighted if p <= limit]
+
+
+def test_random_spans_by_numpy(spark, tiny):
+    rnd = np.random.default_rng(8)
+    texts = [r.text for r in spark.read.parquet(f"{tiny}/documents.parquet").collect()] + SECRETS
+    for _, _, alphabet, _ in secret_scan.ENCODINGS:
+        for size in (19, 20, 21, 32, 64, 300):
+            texts.append(" ".join("".join(rnd.choice(list(alphabet), size)) for _ in range(3)) + " plainwordsofanordinarykind4u and " + "".join(rnd.choice(list("etaoinsrhl0"), size)))
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: [tuple(map(int, x.split(":")[1:])) for x in r.spans.split(",") if x.startswith("random")] for r in secret_scan.scan(df).select("row.doc_id", secret_scan.joined(F.col("ss_spans")).alias("spans")).collect()}
+    want = {k: by_numpy(t) for k, t in enumerate(texts)}
+    assert got == want and sum(map(len, want.values())) > 80
+
+
+def test_work_grows_with_the_matches(spark):
+    """Ten, a thousand, a hundred thousand matches in one text, scanned and redacted whole."""
+    import time
+
+    took = {}
+    for n in (10, 1000, 100_000):
+        text = "token=abcdef " * n + "x9Qr4TzLk2Wm8VbNp7Ys3Hd6GfJc1"
+        df = spark.createDataFrame([(1, text)], "doc_id long, text string")
+        began = time.perf_counter()
+        found = secret_scan.scan(df).select("ss_n_assign", "ss_n_random", F.element_at("ss_spans", -1).getField("end").alias("end")).first()
+        assert (found.ss_n_assign, found.end) == (n, len(text))
+        assert secret_scan.redact(df).first().text == "[SECRET] " * n + "[SECRET]"
+        took[n] = time.perf_counter() - began
+    assert took[100_000] < 60
+
+
+def test_long_tokens_and_wide_characters(spark):
+    rnd = np.random.default_rng(3)
+    token = "".join(rnd.choice(list("0123456789abcdef"), 100_000))
+    texts = ["\U0001f600" * 9000 + " token=abcdef " + "\u00e9" * 5000 + " password: hunter22", token, "a" * 200_000, " " * 300_000 + "secret=abcdefg"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    for r in secret_scan.scan(df).select("row.doc_id", secret_scan.joined(F.col("ss_base")).alias("base")).collect():
+        assert r.base == ",".join(f"{KINDS[k][0]}:{a}:{b}" for a, k, b in base_spans(texts[r.doc_id]))
+    got = {r.doc_id: r.text for r in secret_scan.redact(df).collect()}
+    assert got[0] == "\U0001f600" * 9000 + " [SECRET] " + "\u00e9" * 5000 + " [SECRET]" and got[1] == "[SECRET]" and got[3] == " " * 300_000 + "[SECRET]"
+
+
 def test_redaction(spark):
     df = spark.createDataFrame([(k, t, "en", "s", 7, "x") for k, t in enumerate(SECRETS)], "doc_id long, text string, lang string, source string, n_chars long, ss_base string")
     got = {r.doc_id: r for r in secret_scan.redact(df).collect()}

@@ -35,6 +35,48 @@ def test_rank_file_encodes_as_the_library(library):
         assert bpe.encode(text, bpe.locate(bpe.RANK_FILE)).tolist() == library.encode(text, add_special_tokens=False).ids
 
 
+def test_long_white_space_is_encoded_as_the_library_does(library):
+    path = bpe.locate(bpe.RANK_FILE)
+    for blank in (" ", "\n", "\t ", " \n", "\u00a0", "\u3000\x85"):
+        for head, tail in (("", ""), ("a", ""), ("", "b"), ("x", "1"), ("don't", "!"), ("", "<|endoftext|>y"), ("<|endoftext|>", "\x1cz"), ("q", "\u200bz")):
+            text = head + blank * 5000 + tail
+            assert bpe.encode(text, path).tolist() == library.encode(text, add_special_tokens=False).ids, (blank, head, tail)
+    for text in (" " * 2_000_000, "x" + " " * 2_000_000 + "y", "\n" * 1_200_000 + "end"):
+        assert bpe.encode(text, path).tolist() == library.encode(text, add_special_tokens=False).ids
+
+
+def test_splits_and_borders_by_plain_merging():
+    ranks = bpe.ranks(bpe.locate(bpe.RANK_FILE))
+    counter = token_counts.counter(bpe.locate(bpe.RANK_FILE))
+    tokens = {r: t for t, r in ranks.items()}
+
+    def merged(data):
+        parts = [data[i : i + 1] for i in range(len(data))]
+        while len(parts) > 1:
+            best = min(range(len(parts) - 1), key=lambda i: ranks.get(parts[i] + parts[i + 1], 1 << 60))
+            if parts[best] + parts[best + 1] not in ranks:
+                break
+            parts[best : best + 2] = [parts[best] + parts[best + 1]]
+        return parts
+
+    assert all(tokens[counter.left[r]] + tokens[counter.right[r]] == t for t, r in ranks.items() if len(t) > 1)
+    rnd = random.Random(9)
+    short = [t for t in ranks if len(t) <= 3]
+    for _ in range(20_000):
+        a, b = rnd.choice(short if rnd.random() < 0.5 else list(tokens.values())[:4000]), rnd.choice(short)
+        assert counter.survives(ranks[a], ranks[b]) == (merged(a + b) == [a, b]), (a, b)
+
+
+def test_long_runs_take_seconds(library):
+    import time
+
+    counter = token_counts.counter(bpe.locate(bpe.RANK_FILE))
+    for text in (" " * 200_000, "a" * 200_000, "\n" * 50_000 + "x" + "-" * 100_000):
+        began = time.perf_counter()
+        total = int(np.frombuffer(counter.deltas(text), np.int8).sum(dtype=np.int64))
+        assert time.perf_counter() - began < 10 and total == len(library.encode(text, add_special_tokens=False).ids)
+
+
 def test_every_prefix_count(library):
     counter = token_counts.counter(bpe.locate(bpe.RANK_FILE))
     rnd = random.Random(3)
@@ -111,6 +153,45 @@ def test_pack_lengths_five_to_a_sequence(n):
         assert filled.max() <= 1024 and len(filled) == -(-n // 5)
 
 
+def best_fit_count(lengths, capacity=1024):
+    rooms = []
+    for x in sorted(lengths, reverse=True):
+        fits = [r for r in rooms if r >= x]
+        if fits:
+            rooms.remove(min(fits))
+            rooms.append(min(fits) - x)
+        else:
+            rooms.append(capacity - x)
+    return len(rooms)
+
+
+@pytest.mark.parametrize("low,high", [(1, 1024), (193, 205), (200, 700), (340, 520), (513, 600), (1, 300)])
+def test_packing_against_the_bound_and_plain_best_fit(low, high):
+    lengths = np.random.default_rng(low).integers(low, high, 3000)
+    used = int(packing.pack_lengths(lengths)[0].max()) + 1
+    assert -(-int(lengths.sum()) // 1024) <= used <= 1.01 * best_fit_count(lengths.tolist())
+
+
+def test_linear_program_meets_brute_force():
+    """On few sizes the fractional optimum is found: no mix of patterns prices better, and all counts are served."""
+    import itertools
+
+    rnd = np.random.default_rng(2)
+    for _ in range(20):
+        sizes = np.sort(rnd.choice(np.arange(200, 900), 5, replace=False))
+        counts = rnd.integers(5, 60, 5)
+        found = packing.fewest_sequences(sizes, counts, 1024)
+        served = sum(often * pattern for pattern, often in found)
+        assert (served >= counts - 1e-6).all() and all((pattern * sizes).sum() <= 1024 for pattern, _ in found)
+        total = sum(often for _, often in found)
+        patterns = [p for n in range(1, 6) for c in itertools.combinations_with_replacement(range(5), n) if sizes[list(c)].sum() <= 1024 for p in [np.bincount(c, minlength=5)]]
+        # weak duality: prices that no pattern exceeds bound the optimum from below
+        basis = np.array([p for p, _ in found], float).T
+        prices = np.maximum(np.linalg.solve(basis.T, np.ones(5)), 0)
+        prices /= max(1.0, max(p @ prices for p in patterns))
+        assert total <= counts @ prices + 1e-6
+
+
 def test_freed_room_is_filled():
     left = {300: 1, 250: 1, 200: 3}
     kept, need = packing._affordable([300, 250, 250], left, 1024)
@@ -172,6 +253,39 @@ def test_media_round_trip(mode):
         assert parsed.tracks[1]["codec"] == "A_PCM/INT/LIT" and parsed.doc_type == "matroska"
 
 
+def unknown(ident, body):
+    return ident.to_bytes((ident.bit_length() + 7) // 8, "big") + b"\x01" + b"\xff" * 7 + body
+
+
+def test_live_files_of_unknown_sizes():
+    payload = bytes(range(192)) * 1500
+    head, rest = media.store(payload).split(media.SEGMENT.to_bytes(4, "big"), 1)
+    known = media.parse(media.store(payload))
+    clusters = b"".join(unknown(media.CLUSTER, media.number(media.CLUSTER_TIME, 24 * k) + media.block(1, 0, [payload[192 * k : 192 * k + 192]], media.NO_LACING)) for k in range(1500))
+    tracks = rest[rest.index(media.TRACKS.to_bytes(4, "big")) : rest.index(media.CLUSTER.to_bytes(4, "big"))]
+    cues = media.element(media.CUES, media.element(media.CUE_POINT, media.number(media.CUE_TIME, 5)))
+    live = head + unknown(media.SEGMENT, tracks + clusters + cues)
+    parsed = media.parse(live)
+    assert media.samples(live, parsed) == payload == media.samples(media.store(payload), known)
+    assert parsed.clusters == 1500 and parsed.tracks == known.tracks and len(parsed.cues) == 1
+    assert [p[1] for p in parsed.packets] == [24 * k for k in range(1500)] and [p[4] for p in parsed.packets] == list(range(1500))
+
+
+def test_random_damage_raises_only_media_errors():
+    rnd = random.Random(11)
+    for mode in (media.NO_LACING, media.XIPH, media.FIXED, media.EBML_LACING):
+        whole = media.store(bytes(rnd.randrange(256) for _ in range(192 * 40)), media.FIXED)
+        whole = whole + media.element(media.CLUSTER, media.block(1, 0, [b"a" * 300, b"bc", b"d" * 40] if mode not in (media.NO_LACING, media.FIXED) else [b"x"] * (3 if mode else 1), mode))
+        for _ in range(1500):
+            data = bytearray(whole)
+            for _ in range(rnd.randrange(1, 6)):
+                data[rnd.randrange(min(len(data), 400)) if rnd.random() < 0.7 else rnd.randrange(len(data))] = rnd.randrange(256)
+            try:
+                media.parse(bytes(data[: rnd.randrange(len(data)) if rnd.random() < 0.3 else len(data)]))
+            except media.MediaError:
+                pass
+
+
 def test_sizes_and_damage():
     for n in (0, 1, 126, 127, 128, 16382, 16383, 2**21, 2**40):
         assert media.read_size(media.size_code(n), 0) == (n, len(media.size_code(n)))

@@ -17,7 +17,9 @@ A token that fails fit, runs or correlation has p = 1.  Evidence then passes a
 Benjamini-Hochberg step within its document, with weights in proportion to token length
 (length-aware false-discovery control); survivors become spans of kind ``random``.
 
-One narrow stage: no shuffle, no Python, memory bounded by one row.
+One narrow stage: no shuffle, no Python, memory bounded by one row.  Running sums go in chunks, every
+array is bound once and texts are cut in chunks before spans are taken out, so the work grows in
+proportion to a text's length and matches.
 
 Defined cases: null text is empty (no spans; the digest of the empty string); texts of any
 length are scanned whole; repeated rows and null ids pass through; an empty table gives no
@@ -57,20 +59,32 @@ ENCODINGS = (
 GUARD_Z = 3.29
 FDR = 0.01
 MARK = "[SECRET]"
-_CHUNK = 64
-
-
-def running_sum(lengths: Column) -> Column:
-    """Exclusive running sums of an int array in two levels: no step copies more than a chunk."""
-    n = F.size(lengths)
-    zero = F.lit(0).cast("long")
-    add = lambda total, x: total + x
-    chunks = F.sequence(F.lit(0), F.floor((n - 1) / _CHUNK).cast("int"))
-    totals = F.transform(chunks, lambda c: F.aggregate(F.slice(lengths, c * _CHUNK + 1, _CHUNK), zero, add))
-    before = F.transform(chunks, lambda c: F.aggregate(F.slice(totals, F.lit(1), c), zero, add))
-    return F.when(n > 0, F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.get(before, F.floor(i / _CHUNK).cast("int")) + F.aggregate(F.slice(lengths, F.floor(i / _CHUNK).cast("int") * _CHUNK + 1, i % _CHUNK), zero, add))).otherwise(
-        F.array().cast("array<bigint>")
-    )
+#: Elements of an array that one step of a running fold copies; code points of a chunk of text.
+_CHUNK, _TEXT_CHUNK = 256, 4096
+
+
+def let(value: Column, use) -> Column:
+    """``use(value)`` with ``value`` evaluated once, however often ``use`` names it and wherever."""
+    return F.get(F.transform(F.array(value), use), F.lit(0))
+
+
+def running(values: Column, merge, zero: Column) -> Column:
+    """Exclusive running folds of an array: element i is ``zero`` merged with all elements before i.
+
+    In chunks of ``_CHUNK``: each chunk is folded once, the chunks' folds are run, and a chunk then runs from its start.
+    Every array is bound once; a step copies at most a chunk (or one number a chunk).
+    """
+    empty = F.array().cast("array<bigint>")
+
+    def inside(part: Column, start: Column) -> Column:
+        begin = F.struct(empty.alias("out"), start.alias("now"))
+        return F.aggregate(part, begin, lambda acc, x: F.struct(F.concat(acc.out, F.array(acc.now)).alias("out"), merge(acc.now, x).alias("now")), lambda acc: acc.out)
+
+    def chunked(all_values: Column) -> Column:
+        places = F.sequence(F.lit(0), F.greatest(F.floor((F.size(all_values) - 1) / _CHUNK).cast("int"), F.lit(0)))
+        return F.transform(places, lambda c: F.slice(all_values, c * _CHUNK + 1, _CHUNK))
+
+    return let(let(values, chunked), lambda parts: F.flatten(F.zip_with(parts, inside(F.transform(parts, lambda part: F.aggregate(part, zero, merge)), zero), inside)))
 
 
 def with_matches(df: DataFrame, text_col: str, pattern: str, out: str) -> DataFrame:
@@ -83,16 +97,12 @@ def with_matches(df: DataFrame, text_col: str, pattern: str, out: str) -> DataFr
             f"{out}_gaps": F.when(F.col(f"{out}_any"), F.split(text, pattern, -1)),
         }
     )
-    df = df.withColumn(f"{out}_at", F.when(F.col(f"{out}_any"), running_sum(F.zip_with(gaps, found, lambda g, m: (F.coalesce(F.length(g), F.lit(0)) + F.coalesce(F.length(m), F.lit(0))).cast("long")))))
-    spans = F.transform(
-        found,
-        lambda m, i: F.struct(
-            (F.get(F.col(f"{out}_at"), i) + F.length(F.get(gaps, i))).alias("start"),
-            (F.get(F.col(f"{out}_at"), i) + F.length(F.get(gaps, i)) + F.length(m)).alias("end"),
-            m.alias("found"),
-        ),
-    )
-    return df.withColumn(out, F.coalesce(spans, F.array().cast("array<struct<start:bigint,end:bigint,found:string>>"))).drop(f"{out}_any", f"{out}_found", f"{out}_gaps", f"{out}_at")
+    lengths = F.zip_with(F.slice(gaps, F.lit(1), F.size(found)), found, lambda g, m: (F.length(g) + F.length(m)).cast("long"))
+    at = running(lengths, lambda total, x: total + x, F.lit(0).cast("long"))
+    places = F.zip_with(F.arrays_zip(gaps.alias("gap"), found.alias("found")), at, lambda x, start: F.struct((start + F.length(x.gap)).alias("start"), x.found.alias("found")))
+    spans = F.transform(F.filter(places, lambda x: x.found.isNotNull()), lambda x: F.struct(x.start.alias("start"), (x.start + F.length(x.found)).alias("end"), x.found.alias("found")))
+    made = F.when(F.col(f"{out}_any"), spans)
+    return df.withColumn(out, F.coalesce(made, F.array().cast("array<struct<start:bigint,end:bigint,found:string>>"))).drop(f"{out}_any", f"{out}_found", f"{out}_gaps")
 
 
 def normal_cdf(z: Column) -> Column:
@@ -102,52 +112,64 @@ def normal_cdf(z: Column) -> Column:
 
 def evidence(token: Column) -> Column:
     """p-value of a token under 'ordinary text', 1 where it does not look random."""
-    bare = F.rtrim(token, F.lit("="))
-
-    def under(alphabet: str, collision: float) -> Column:
-        size = len(alphabet)
-        codes = F.transform(F.filter(F.split(bare, ""), lambda c: c != ""), lambda c: (F.position(c, F.lit(alphabet)) - 1).cast("double"))
-        return F.get(F.transform(F.array(codes), lambda x: _battery(x, size, collision)), F.lit(0))
-
-    judged = F.lit(1.0)
+    encoding = F.lit(None).cast("struct<alphabet:string,collision:double>")
     for _, form, alphabet, collision in reversed(ENCODINGS):
-        judged = F.when(token.rlike(form), under(alphabet, collision)).otherwise(judged)
-    return judged
+        encoding = F.when(token.rlike(form), F.struct(F.lit(alphabet).alias("alphabet"), F.lit(collision).alias("collision"))).otherwise(encoding)
+    given = F.struct(encoding.alias("kind"), F.rtrim(token, F.lit("=")).alias("bare"))
+    return let(given, lambda x: F.when(x.kind.isNull(), 1.0).otherwise(_battery(x.bare, x.kind.alphabet, x.kind.collision)))
 
 
-def _battery(x: Column, size: int, collision: float) -> Column:
-    n = F.size(x).cast("double")
+def _battery(bare: Column, alphabet: Column, collision: Column) -> Column:
+    """The three tests from sums over the token's symbols, taken in one pass; counts of symbols by how much longer the token is than without them."""
+    size, half = F.length(alphabet).cast("double"), F.length(alphabet) / 2
+    codes = F.transform(F.filter(F.split(bare, ""), lambda c: c != ""), lambda c: (F.position(c, alphabet) - 1).cast("double"))
+    squares = F.aggregate(F.filter(F.split(alphabet, ""), lambda c: c != ""), F.lit(0.0), lambda a, c: a + F.pow((F.length(bare) - F.length(F.replace(bare, c, F.lit("")))).cast("double"), F.lit(2.0)))
     zero = F.lit(0.0)
-    squares = F.aggregate(F.transform(F.array_distinct(x), lambda s: F.size(F.filter(x, lambda y: y == s)).cast("double")), zero, lambda a, c: a + c * c)
-    chi, free = size * squares / n - n, float(size - 1)
-    fit = (F.pow(chi / free, F.lit(1 / 3)) - (1 - 2 / (9 * free))) / (2 / (9 * free)) ** 0.5
-    offset = n * (size * collision - 1)
-    text_z = (chi - free - offset) / F.sqrt(2 * (free + 2 * offset))
-    above = F.aggregate(x, zero, lambda a, v: a + F.when(v >= size / 2, 1.0).otherwise(0.0))
-    below = n - above
-    pairs = F.zip_with(x, F.slice(x, 2, F.size(x)), lambda a, b: F.struct(a.alias("a"), b.alias("b")))
-    pairs = F.slice(pairs, 1, F.greatest(F.size(x) - 1, F.lit(0)))
-    changes = F.aggregate(pairs, zero, lambda t, p: t + F.when((p.a >= size / 2) != (p.b >= size / 2), 1.0).otherwise(0.0))
-    expected = 2 * above * below / n + 1
-    spread = F.sqrt((expected - 1) * (expected - 2) / (n - 1))
-    runs_z = F.when(spread > 0, (changes + 1 - expected) / spread).otherwise(F.lit(99.0))
-    middle = F.aggregate(x, zero, lambda a, v: a + v) / n
-    variance = F.aggregate(x, zero, lambda a, v: a + (v - middle) * (v - middle))
-    together = F.aggregate(pairs, zero, lambda a, p: a + (p.a - middle) * (p.b - middle))
-    serial_z = F.when(variance > 0, together / variance * F.sqrt(n)).otherwise(F.lit(99.0))
-    return F.when((fit <= GUARD_Z) & (F.abs(runs_z) <= GUARD_Z) & (F.abs(serial_z) <= GUARD_Z), normal_cdf(text_z)).otherwise(F.lit(1.0))
+    start = F.struct(*[zero.alias(k) for k in ("total", "squared", "above", "together", "changes")], F.lit(None).cast("double").alias("last"), F.lit(None).cast("double").alias("first"))
+
+    def step(acc: Column, v: Column) -> Column:
+        high, was = v >= half, acc.last >= half
+        return F.struct(
+            (acc.total + v).alias("total"),
+            (acc.squared + v * v).alias("squared"),
+            (acc.above + F.when(high, 1.0).otherwise(0.0)).alias("above"),
+            (acc.together + F.coalesce(acc.last * v, zero)).alias("together"),
+            (acc.changes + F.when(high != was, 1.0).otherwise(0.0)).alias("changes"),
+            v.alias("last"),
+            F.coalesce(acc.first, v).alias("first"),
+        )
+
+    def judge(s: Column) -> Column:
+        n = F.length(bare).cast("double")
+        chi, free = size * s.squares / n - n, size - 1
+        fit = (F.pow(chi / free, F.lit(1 / 3)) - (1 - 2 / (9 * free))) / F.sqrt(2 / (9 * free))
+        offset = n * (size * collision - 1)
+        text_z = (chi - free - offset) / F.sqrt(2 * (free + 2 * offset))
+        below = n - s.sums.above
+        expected = 2 * s.sums.above * below / n + 1
+        spread = F.sqrt((expected - 1) * (expected - 2) / (n - 1))
+        runs_z = F.when(spread > 0, (s.sums.changes + 1 - expected) / spread).otherwise(F.lit(99.0))
+        middle = s.sums.total / n
+        variance = s.sums.squared - n * middle * middle
+        serial = s.sums.together - middle * (2 * s.sums.total - s.sums.first - s.sums["last"]) + (n - 1) * middle * middle
+        serial_z = F.when(variance > 0, serial / variance * F.sqrt(n)).otherwise(F.lit(99.0))
+        return F.when((fit <= GUARD_Z) & (F.abs(runs_z) <= GUARD_Z) & (F.abs(serial_z) <= GUARD_Z), normal_cdf(text_z)).otherwise(F.lit(1.0))
+
+    return let(F.struct(squares.alias("squares"), F.aggregate(codes, start, step).alias("sums")), judge)
 
 
 def with_random(df: DataFrame, text_col: str, out: str, rate: float = FDR) -> DataFrame:
     """Adds ``out``: spans of tokens the battery keeps under the document's false-discovery rate."""
     df = with_matches(df, text_col, CANDIDATE, f"{out}_all")
     mean = F.aggregate(F.col(f"{out}_all"), F.lit(0.0), lambda a, s: a + F.length(s.found)) / F.size(f"{out}_all")
-    scored = F.transform(F.col(f"{out}_all"), lambda s: F.struct(s.start.alias("start"), s.end.alias("end"), (evidence(s.found) * mean / F.length(s.found)).alias("p")))
+    scored = let(mean, lambda m: F.transform(F.col(f"{out}_all"), lambda s: F.struct(s.start.alias("start"), s.end.alias("end"), (evidence(s.found) * m / F.length(s.found)).alias("p"))))
     df = df.withColumn(f"{out}_scored", F.when(F.size(f"{out}_all") > 0, scored))
-    ranked = F.array_sort(F.transform(f"{out}_scored", lambda s: s.p))
-    limits = F.filter(F.transform(ranked, lambda p, i: F.when(p <= rate * (i + 1) / F.size(ranked), p)), lambda p: p.isNotNull())
-    df = df.withColumn(f"{out}_limit", F.array_max(limits))
-    kept = F.transform(F.filter(F.col(f"{out}_scored"), lambda s: s.p <= F.col(f"{out}_limit")), lambda s: F.struct(s.start.alias("start"), s.end.alias("end")))
+
+    def largest_within(ranked: Column) -> Column:
+        return F.array_max(F.filter(F.transform(ranked, lambda p, i: F.when(p <= rate * (i + 1) / F.size(ranked), p)), lambda p: p.isNotNull()))
+
+    df = df.withColumn(f"{out}_limit", F.when(F.size(f"{out}_scored") > 0, let(F.sort_array(F.transform(f"{out}_scored", lambda s: s.p)), largest_within)))
+    kept = let(F.col(f"{out}_limit"), lambda limit: F.transform(F.filter(F.col(f"{out}_scored"), lambda s: s.p <= limit), lambda s: F.struct(s.start.alias("start"), s.end.alias("end"))))
     return df.withColumn(out, F.coalesce(kept, F.array().cast("array<struct<start:bigint,end:bigint>>"))).drop(f"{out}_all", f"{out}_scored", f"{out}_limit")
 
 
@@ -164,7 +186,7 @@ def scan(docs: DataFrame, text_col: str = "text") -> DataFrame:
 
     every = [tagged(kind, k) for k, kind in enumerate(KINDS)]
     counts = {f"ss_n_{kind}": F.size(f"ss_{kind}").cast("long") for kind in KINDS}
-    return df.withColumns(counts | {"ss_base": F.array_sort(F.concat(*every[:3])), "ss_spans": F.array_sort(F.concat(*every))}).drop("ss_text", *[f"ss_{kind}" for kind in KINDS])
+    return df.withColumns(counts | {"ss_base": F.sort_array(F.concat(*every[:3])), "ss_spans": F.sort_array(F.concat(*every))}).drop("ss_text", *[f"ss_{kind}" for kind in KINDS])
 
 
 def joined(spans: Column) -> Column:
@@ -175,18 +197,21 @@ def joined(spans: Column) -> Column:
 def redact(docs: DataFrame, mark: str = MARK) -> DataFrame:
     """``docs`` with every span of its text replaced by ``mark``; rows, columns and clean texts stay as they are."""
     found = scan(docs)
-    done = F.aggregate(
-        F.col("ss_spans"),
-        F.struct(F.lit("").alias("text"), F.lit(0).cast("long").alias("at")),
-        lambda acc, s: F.when(
-            s.end > acc.at,
-            F.struct(
-                F.concat(acc.text, F.when(s.start >= acc.at, F.concat(F.substring(F.col("text"), (acc.at + 1).cast("int"), (s.start - acc.at).cast("int")), F.lit(mark))).otherwise(F.lit(""))).alias("text"),
-                s.end.alias("at"),
-            ),
-        ).otherwise(acc),
-        lambda acc: F.concat(acc.text, F.substring(F.col("text"), (acc.at + 1).cast("int"), F.length(F.col("text")))),
-    )
+
+    def piece(chunks: Column, start: Column, end: Column) -> Column:
+        """Code points ``start`` to ``end`` out of the text's chunks: never a walk over more than the chunks it touches."""
+        first, last = F.floor(start / _TEXT_CHUNK).cast("int"), F.floor((end - 1) / _TEXT_CHUNK).cast("int")
+        base = first.cast("long") * _TEXT_CHUNK
+        return F.substring(F.array_join(F.slice(chunks, first + 1, last - first + 1), ""), (start - base + 1).cast("int"), (end - start).cast("int"))
+
+    def cleaned(chunks: Column) -> Column:
+        covered = running(F.transform("ss_spans", lambda s: s.end), lambda top, end: F.greatest(top, end), F.lit(0).cast("long"))
+        kept = F.zip_with("ss_spans", covered, lambda s, at: F.when((s.end > at) & (s.start >= at), F.concat(F.when(s.start > at, piece(chunks, at, s.start)).otherwise(F.lit("")), F.lit(mark))).otherwise(F.lit("")))
+        end, size = F.array_max(F.transform("ss_spans", lambda s: s.end)), F.length("text").cast("long")
+        rest = let(F.struct(end.alias("end"), size.alias("size")), lambda x: F.when(x.end < x.size, piece(chunks, x.end, x.size)).otherwise(F.lit("")))
+        return F.concat(F.array_join(kept, ""), rest)
+
+    done = let(F.regexp_extract_all("text", F.lit(f"(?s).{{1,{_TEXT_CHUNK}}}"), F.lit(0)), cleaned)
     dirty = F.size("ss_spans") > 0
     found = found.withColumn("ss_done", F.when(dirty, done).otherwise(F.col("text")))
     made = {"text": F.col("ss_done")}
