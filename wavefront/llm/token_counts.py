@@ -18,6 +18,7 @@ processed whole; repeated rows and null ids pass through; an empty table gives n
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -35,6 +36,7 @@ UNITS = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)
 CONTRACTIONS = ("'s", "'t", "'re", "'ve", "'m", "'ll", "'d")
 CACHED_UNITS = 800_000
 CACHED_PAIRS = 400_000
+CHUNK_CHARS = 1 << 20
 
 
 def splits(ranks: dict[bytes, int]) -> tuple[list[int], list[int]]:
@@ -67,6 +69,7 @@ class PrefixCounter:
         self.endings: dict[bytes, int] = {token[k:]: -1 for token in self.ranks for k in range(1, len(token))} | self.ranks
         self.split = regex.compile(UNITS).findall
         self.pairs: dict[int, bool] = {}
+        self.trail: tuple[bytes, list[int], list[int]] = (b"", [0], [-1])
         owner = self
 
         class Tables(dict):
@@ -109,30 +112,41 @@ class PrefixCounter:
         return known
 
     def piece_counts(self, piece: str) -> list[int]:
-        """Tokens of piece[:1], piece[:2], ... for a string that is one pre-token at any cut."""
+        """Tokens of piece[:0], piece[:1], piece[:2], ... for a string that is one pre-token at any cut.
+
+        The table of the piece before is kept, and what both begin with is not done again.
+        """
         data = piece.encode()
-        endings, survives = self.endings.get, self.survives
-        count, last, starts = [0], [-1], []
-        for end in range(1, len(data) + 1):
-            starts.clear()
+        before, count, last = self.trail
+        same, most = 0, min(len(data), len(before))
+        while same < most and data[same] == before[same]:
+            same += 1
+        del count[same + 1 :], last[same + 1 :]
+        endings, pairs, survives = self.endings.get, self.pairs.get, self.survives
+        for end in range(same + 1, len(data) + 1):
+            best = -1
             for start in range(end - 1, -1, -1):
                 rank = endings(data[start:end])
                 if rank is None:
                     break
                 if rank >= 0:
-                    starts.append((start, rank))
-            for start, rank in reversed(starts):
-                if not start or survives(last[start], rank):
-                    count.append(count[start] + 1)
-                    last.append(rank)
+                    # exactly one token ending here follows the tokens before its start
+                    if start:
+                        stays = pairs(last[start] << 20 | rank)
+                        if not (survives(last[start], rank) if stays is None else stays):
+                            continue
+                    best, chosen = start, rank
                     break
+            count.append(count[best] + 1)
+            last.append(chosen)
+        self.trail = data, count, last
         if len(data) == len(piece):
-            return count[1:]
-        return [n for n, following in zip(count[1:], data[1:] + b"x") if following & 0xC0 != 0x80]
+            return count if len(data) < 4096 else count[:]
+        return [0, *(n for n, following in zip(count[1:], data[1:] + b"x") if following & 0xC0 != 0x80)]
 
     def word_counts(self, word: str) -> list[int]:
         if word in CONTRACTIONS and len(word) == 3:
-            return [1, 1 + self.piece_counts(word[1])[0], self.piece_counts(word)[-1]]
+            return [0, 1, 1 + self.piece_counts(word[1])[1], self.piece_counts(word)[-1]]
         return self.piece_counts(word)
 
     def unit_counts(self, unit: str) -> list[int]:
@@ -140,17 +154,30 @@ class PrefixCounter:
         if spaces == len(unit) or spaces < 2 and (not spaces or unit[0] == " "):
             return self.word_counts(unit)
         run, word = unit[:spaces], unit[spaces:]
-        blank = self.piece_counts(run)
-        head = self.piece_counts(run[:-1])[-1] if spaces > 1 else 0
+        blank = list(self.piece_counts(run))
+        head = blank[-2]
         if run[-1] == " ":
-            return blank + [head + n for n in self.piece_counts(" " + word)[1:]]
+            return blank + [head + n for n in self.piece_counts(" " + word)[2:]]
         head += self.piece_counts(run[-1])[-1]
-        return blank + [head + n for n in self.word_counts(word)]
+        return blank + [head + n for n in self.word_counts(word)[1:]]
 
     def unit_deltas(self, unit: str) -> bytes:
         # one character adds at most its bytes (4); a token of at most 128 bytes replaces at most 127 others: a signed byte holds it
-        counts = self.unit_counts(unit)
-        return bytes([(after - before) & 255 for before, after in zip([0, *counts], counts)])
+        return bytes([after - before & 255 for before, after in itertools.pairwise(self.unit_counts(unit))])
+
+    def deltas_of(self, texts: list[str], most: int = CHUNK_CHARS) -> Iterator[bytes]:
+        """``deltas`` of many texts, a bounded stretch at a time: its new units are done in order, so that neighbours share beginnings."""
+        part, held = [], 0
+        for k, text in enumerate(texts):
+            part.append(text)
+            held += len(text)
+            if held >= most or k == len(texts) - 1:
+                units = [None if bpe.END_OF_TEXT in t else self.split(t) for t in part]
+                for unit in sorted(set().union(*(u for u in units if u)).difference(self.tables)):
+                    self.tables[unit]
+                for t, u in zip(part, units):
+                    yield self.deltas(t) if u is None else b"".join(map(self.tables.__getitem__, u))
+                part, held = [], 0
 
     def ordinary(self, text: str) -> bytes:
         return b"".join(map(self.tables.__getitem__, self.split(text)))
@@ -186,7 +213,7 @@ def prefix_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
         table = counter(bpe.locate(vocabulary))
         for batch in batches:
             texts = [t or "" for t in batch.column(1).to_pylist()]
-            deltas = [table.deltas(t) for t in texts]
+            deltas = list(table.deltas_of(texts))
             yield pa.RecordBatch.from_arrays(
                 [
                     batch.column(0),
