@@ -336,7 +336,7 @@ def classes(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     label = linking.components(links(docs, base, similarity))
     rows = base.select("doc_id", "node").join(label.select(F.col("key").alias("node"), "component"), "node", "left").select("doc_id", "node", F.coalesce("component", "node").alias("component"))
     rows = shared.durable(rows, "classed")
-    least = rows.groupBy("component").agg(F.min("doc_id").alias("class_id"), F.min(F.struct("doc_id", "node")).alias("keeper"))
+    least = shared.durable(rows.groupBy("component").agg(F.min("doc_id").alias("class_id"), F.min(F.struct("doc_id", "node")).alias("keeper")), "least")  # written, so that a hot class is split in the join
     return rows.join(least, "component").select("doc_id", "node", "class_id", F.col("keeper").eqNullSafe(F.struct("doc_id", "node")).alias("kept"))
 
 

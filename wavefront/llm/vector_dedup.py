@@ -214,7 +214,7 @@ def link_table(vectors: DataFrame, cosine: float = COSINE) -> DataFrame:
         .select("node", "least", (F.col("weight") - 1 + F.coalesce("whole", F.lit(0)) + F.coalesce("single", F.lit(0))).cast("long").alias("n_links"), F.coalesce("component", "ball").alias("component"))
     )
     counted = shared.durable(counted, "counted")
-    lowest = counted.groupBy("component").agg(F.min("least").alias("component_id"))
+    lowest = shared.durable(counted.groupBy("component").agg(F.min("least").alias("component_id")), "lowest")  # written, so that a hot component is split in the join
     of_node = counted.join(lowest, "component").select("node", "n_links", "component_id")
     return (
         base.select("vec_id", "node")
