@@ -57,7 +57,7 @@ def bfs(
         else:
             visits = ops.expand(g, frontier, dedup=False, balance=balance)
             if idempotent:
-                fresh = ops.select(ops.unseen(visits, rings.all().select("vid").distinct()), dedup=culling)
+                fresh = ops.select(ops.unseen(visits, rings.all()), dedup=culling)  # repeats among the visited meet only rows that go anyway
             else:
                 fresh = ops.unseen(visits.distinct(), rings.all())
             got = rings.append(fresh, r + 1, n=rows())["n"]

@@ -4,26 +4,45 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..graph import Graph
 from ..operators import frontier as fr
 from ..operators import ops
 from ..plans.loop import Rings, Run
-from ..storage import rows
+from ..storage import cut, rows
 
+SOURCE_BLOCK = 512
 
-def betweenness(g: Graph, sources: Sequence[int], style: str = "push", halve: bool | None = None) -> Run:
-    """(vid, bc): dependency sums of all shortest paths from ``sources``; undirected scores are halved once.
 
-    All sources advance together, keyed by (source, vertex).  ``style`` names the side the backward reduction is
+def betweenness(g: Graph, sources: Sequence[int] | None = None, style: str = "push", halve: bool | None = None, source_block: int = SOURCE_BLOCK) -> Run:
+    """(vid, bc): dependency sums of all shortest paths from ``sources`` (None: every vertex, full betweenness); undirected scores are halved once.
+
+    Every vertex is taken as a source in hashed blocks of about ``source_block``, so the state of a sweep is bounded by that many
+    times the vertices.  A block's sources advance together, keyed by (source, vertex).  ``style`` names the side the backward reduction is
     written from: ``push`` scatters from children, ``pull`` reduces over out-neighbours; both give the same sums.
     """
     if style not in ("push", "pull"):
         raise ValueError(f"style is 'push' or 'pull', not {style!r}")
+    everyone, got = cut(g.vertices if sources is None else fr.of_vertices(g.spark, list(sources)), "sources", n=rows())
+    n_blocks = max(1, -(-got["n"] // source_block)) if sources is None else 1
+    parts = Rings(g.spark, "bc_parts", "vid long, part double")
+    for b in range(n_blocks):
+        block = everyone.where(F.pmod(F.xxhash64("vid"), F.lit(n_blocks)) == b) if n_blocks > 1 else everyone
+        parts.append(dependencies(g, block, style).select("vid", F.col("bc").alias("part")), b)
+    share = 0.5 if (halve if halve is not None else not g.directed) else 1.0
+    total = parts.all().groupBy("vid").agg((F.sum("part") * share).alias("bc"))
+    return Run(g.vertices.join(total, "vid", "left").select("vid", F.coalesce("bc", F.lit(0.0)).alias("bc")))
+
+
+def dependencies(g: Graph, sources: DataFrame, style: str) -> DataFrame:
+    """(vid, bc): dependencies summed over ``sources``, each direction of a pair by itself."""
     rings = Rings(g.spark, "bc", "s long, vid long, sigma double")
-    rings.append(fr.of_vertices(g.spark, list(sources)).select(F.col("vid").alias("s"), "vid", F.lit(1.0).alias("sigma")), 0)
-    depth, size = 0, len(sources)
+    size = rings.append(sources.select(F.col("vid").alias("s"), "vid", F.lit(1.0).alias("sigma")), 0, n=rows())["n"]
+    if not size:
+        return sources.select("vid", F.lit(0.0).alias("bc"))
+    depth = 0
     while size:
         step = rings.ring(depth).withColumnRenamed("vid", "src").join(g.edges.select("src", "dst"), "src")
         fresh = ops.unseen(step.groupBy("s", F.col("dst").alias("vid")).agg(F.sum("sigma").alias("sigma")), rings.all(), "s", "vid")
@@ -39,6 +58,4 @@ def betweenness(g: Graph, sources: Sequence[int], style: str = "push", halve: bo
             arrived = rings.ring(level).select("s", "vid").join(g.edges.select(F.col("src").alias("vid"), F.col("dst").alias("child")), "vid").join(child, ["s", "child"]).groupBy("s", "vid").agg(F.sum("part").alias("part"))
         here = rings.ring(level).join(arrived, ["s", "vid"], "left").select("s", "vid", "sigma", F.coalesce(F.col("sigma") * F.col("part"), F.lit(0.0)).alias("delta"))
         sums.append(here, level)
-    share = 0.5 if (halve if halve is not None else not g.directed) else 1.0
-    total = sums.all().where("s <> vid").groupBy("vid").agg((F.sum("delta") * share).alias("bc"))
-    return Run(g.vertices.join(total, "vid", "left").select("vid", F.coalesce("bc", F.lit(0.0)).alias("bc")))
+    return sums.all().where("s <> vid").groupBy("vid").agg(F.sum("delta").alias("bc"))

@@ -2,13 +2,17 @@
 
 The hash is a pure function of (round, vertex), so nothing is stored and both ends of an edge
 agree; ties go to the larger id.  Coloured or decided vertices leave the edges too, so they
-block nobody.
+block nobody.  What is alive shrinks every round; once it is under a counted bound, the
+remaining rounds of a colouring run in one task, by the same rule.
 """
 
 from __future__ import annotations
 
+import hashlib
 import time
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -39,19 +43,70 @@ def without(edges: DataFrame, gone: DataFrame) -> DataFrame:
     return left.join(gone.select(F.col("vid").alias("dst")), "dst", "left_anti").select("src", "dst")
 
 
-def color(g: Graph, max_rounds: int | None = None, rehash: bool = True, two_sided: bool = False, vertices: DataFrame | None = None) -> Run:
+TAIL_EDGES, TAIL_VERTICES = 1 << 19, 1 << 16
+
+
+def remaining_rounds(src: np.ndarray, dst: np.ndarray, vid: np.ndarray, first: int, rehash: bool, two_sided: bool) -> np.ndarray:
+    """Colours of ``vid`` by the rounds from ``first`` on, in arrays."""
+    color = np.full(len(vid), -1, np.int32)
+    order = np.argsort(vid)
+    names = vid[order]
+    a, b = np.searchsorted(names, src), np.searchsorted(names, dst)
+    alive, r, rank = np.ones(len(names), bool), first, None
+    while alive.any():
+        if rehash or rank is None:
+            marks = np.array([int(hashlib.md5(f"c:{r if rehash else 0}:{v}".encode()).hexdigest()[:8], 16) for v in names.tolist()], np.int64)
+            rank = np.empty(len(names), np.int64)
+            rank[np.lexsort((names, marks))] = np.arange(len(names))
+        top, low = np.full(len(names), -1), np.full(len(names), len(names))
+        np.maximum.at(top, a, rank[b])
+        np.minimum.at(low, a, rank[b])
+        won = alive & (rank > top)
+        color[order[won]] = 2 * r if two_sided else r
+        if two_sided:
+            least = alive & ~won & (rank < low)
+            color[order[least]] = 2 * r + 1
+            won |= least
+        alive &= ~won
+        kept = alive[a] & alive[b]
+        a, b, r = a[kept], b[kept], r + 1
+    return color
+
+
+def tail(alive: DataFrame, edges: DataFrame, r: int, rehash: bool, two_sided: bool) -> DataFrame:
+    """(vid, color) of all that is left, in one task: its size has been counted."""
+
+    def run(table: pa.Table) -> pa.Table:
+        src, dst = (table.column(c).to_numpy(zero_copy_only=False) for c in ("src", "dst"))
+        lone = np.isnan(dst.astype(float)) if table.column("dst").null_count else np.zeros(len(dst), bool)
+        vid = src[lone].astype(np.int64)
+        pairs = table.filter(pa.array(~lone))
+        made = remaining_rounds(pairs.column("src").to_numpy(), pairs.column("dst").to_numpy(), vid, r, rehash, two_sided)
+        return pa.table({"vid": vid, "color": made})
+
+    rows_ = edges.select("src", "dst").unionByName(alive.select(F.col("vid").alias("src"), F.lit(None).cast("long").alias("dst")))
+    return rows_.groupBy().applyInArrow(run, "vid long, color int")
+
+
+def color(g: Graph, max_rounds: int | None = None, rehash: bool = True, two_sided: bool = False, vertices: DataFrame | None = None, tail_edges: int = TAIL_EDGES) -> Run:
     """(vid, color): adjacent vertices differ; vertices left at the cap have -1.
 
     rehash     a new hash each round; otherwise the first one is kept.
     two_sided  local minima take a colour of their own in the same round.
+    tail_edges the last rounds run in one task once no more edges (and ``TAIL_VERTICES`` vertices) are alive; 0 turns that off.
     """
     alive, got = cut((vertices if vertices is not None else g.vertices).select("vid"), "alive", n=rows())
-    edges = g.edges.select("src", "dst")
+    edges, live = cut(g.edges.select("src", "dst"), "edges", n=rows())
     store = Rings(g.spark, "colors", "vid long, color int")
     rounds: list[Round] = []
     left, r = got["n"], 0
     while left and (max_rounds is None or r < max_rounds):
         began = time.perf_counter()
+        if max_rounds is None and live["n"] <= tail_edges and left <= TAIL_VERTICES and tail_edges:
+            store.append(tail(alive, edges, r, rehash, two_sided), r)
+            rounds.append(Round("color", g.name, "tail", r, left, live["n"], 0, (time.perf_counter() - began) * 1000))
+            left = 0
+            break
         turn = r if rehash else 0
         won = winners(alive, edges, "c", turn).withColumn("color", F.lit(2 * r if two_sided else r))
         if two_sided:
@@ -60,8 +115,9 @@ def color(g: Graph, max_rounds: int | None = None, rehash: bool = True, two_side
         taken = store.append(won, r, n=rows())["n"]
         ring = store.ring(r)
         alive, _ = cut(alive.join(ring, "vid", "left_anti"), "alive")
-        edges, _ = cut(without(edges, ring), "edges")
-        rounds.append(Round("color", g.name, "two-sided" if two_sided else "max", r, left, 0, left - taken, (time.perf_counter() - began) * 1000))
+        touched = live["n"]
+        edges, live = cut(without(edges, ring), "edges", n=rows())
+        rounds.append(Round("color", g.name, "two-sided" if two_sided else "max", r, left, touched, left - taken, (time.perf_counter() - began) * 1000))
         left, r = left - taken, r + 1
     colored = store.all().select("vid", "color") if store.rounds else alive.withColumn("color", F.lit(-1))
     result = colored.unionByName(alive.withColumn("color", F.lit(-1))) if left and store.rounds else colored

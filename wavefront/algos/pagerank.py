@@ -37,8 +37,8 @@ def pagerank(
         raise ValueError("style is pull or push, arithmetic double or fixed, dangling drop or spread")
     fixed = arithmetic == "fixed"
     percent = round(d * 100)
-    base, got = cut(g.degrees.select("vid", "out_deg"), "degrees", n=rows())
-    n = max(got["n"], 1)
+    base, got = cut(g.degrees.select("vid", "out_deg"), "degrees", n=rows(), m=F.sum("out_deg"))
+    n, touched = max(got["n"], 1), got["m"]
     first = F.lit(SCALE // n).cast("long") if fixed else F.lit(1.0 / n)
     floor = F.lit(SCALE * (100 - percent) // 100 // n).cast("long") if fixed else F.lit((1 - d) / n)
     ranks = base.withColumn("rank", first)
@@ -66,7 +66,7 @@ def pagerank(
             written, seen = cut(new, "ranks", active=F.count_if(F.col("change") >= tol / n))
             total = written.agg(F.sum("change").alias("c")).first().c or 0
             ranks = written.drop("change")
-            rounds.append(Round("pagerank", g.name, style, r, seen["active"], 0, seen["active"], (time.perf_counter() - began) * 1000))
+            rounds.append(Round("pagerank", g.name, style, r, seen["active"], touched, seen["active"], (time.perf_counter() - began) * 1000))
             if total < tol:
                 converged = True
                 break
@@ -74,5 +74,5 @@ def pagerank(
             ranks = new.drop("change")
             if (r + 1) % CUT_EVERY == 0 and r + 1 < iters:
                 ranks, _ = cut(ranks, "ranks")
-            rounds.append(Round("pagerank", g.name, style, r, n, 0, n, (time.perf_counter() - began) * 1000))
+            rounds.append(Round("pagerank", g.name, style, r, n, touched, n))  # no action ran yet: such a round has no time of its own
     return Run(ranks.select("vid", "rank"), rounds, converged)

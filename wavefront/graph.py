@@ -89,6 +89,27 @@ class Graph:
         """(vid, neighbours): one sorted array per vertex, chunked so that a hub never is one huge row."""
         return adjacency_chunks(self.edges)
 
+    def lists(self, direction: str = "out") -> DataFrame:
+        """(src, deg, items): neighbours with weights in arrays of at most about 4096, written once for all expansions."""
+        return self._lists[direction if self.directed else "out"]
+
+    def list_sizes(self, direction: str = "out") -> DataFrame:
+        """(src, deg), one row a vertex, out of the stored lists."""
+        return self.lists(direction).groupBy("src").agg(F.max("deg").alias("deg"))
+
+    @cached_property
+    def _lists(self) -> dict[str, DataFrame]:
+        return {way: storage.cut(weighted_chunks(self.neighbours(way)), "lists")[0] for way in (("out", "in") if self.directed else ("out",))}
+
+    @cached_property
+    def numbered(self) -> DataFrame:
+        """(src, rank, dst): each edge with its place among its vertex's, written once; what an offset array gives by address."""
+        from .operators import blocks
+
+        placed, _ = blocks.exclusive_scan(self.edges.select("src", "dst"), ["src", "dst"], F.lit(1).cast("long"))
+        starts = placed.groupBy("src").agg(F.min("offset").alias("start"))
+        return storage.cut(placed.join(starts, "src").select("src", (F.col("offset") - F.col("start")).alias("rank"), "dst"), "numbered")[0]
+
     def with_eid(self) -> DataFrame:
         """Edges numbered from 1 in (src, dst) order, without a one-task sort."""
         from .operators import blocks
@@ -110,6 +131,14 @@ class Graph:
         return found
 
 
+def weighted_chunks(edges: DataFrame, chunk: int = 4096) -> DataFrame:
+    """(src, deg, items): arrays of (dst, w), a hub's dealt over as many rows as its degree needs."""
+    sizes = edges.groupBy("src").agg(F.count(F.lit(1)).alias("deg"))
+    parts = F.ceil(F.col("deg") / chunk).cast("long")
+    spread = edges.join(sizes, "src").withColumn("part", F.pmod(F.xxhash64("dst"), parts))
+    return spread.groupBy("src", "part").agg(F.first("deg").alias("deg"), F.collect_list(F.struct("dst", "w")).alias("items")).select("src", "deg", "items")
+
+
 def adjacency_chunks(edges: DataFrame, chunk: int = 4096) -> DataFrame:
     """(vid, chunk, neighbours): arrays of about ``chunk`` neighbours, so a hub is spread over many rows and tasks."""
     fan = edges.groupBy("src").agg(F.count(F.lit(1)).alias("deg")).where(F.col("deg") > chunk).select("src", F.ceil(F.col("deg") / chunk).cast("long").alias("parts"))

@@ -19,6 +19,7 @@ BUILDERS: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 RAW_SQL: dict[str, str] = {}
 DIRECTED = {"event_path_directed"}
 COMBINE: dict[str, str] = {}
+HOT = 50
 
 
 def _graph(sql: str, combine: str = "min"):
@@ -190,19 +191,22 @@ def dialog(spark: SparkSession, sf: str) -> DataFrame:
 
 
 @_graph(
-    """SELECT a.doc_id AS src, b.doc_id AS dst, count(*) AS w FROM shingles a JOIN shingles b ON a.h = b.h AND a.doc_id < b.doc_id
-GROUP BY 1, 2 HAVING count(*) >= 3""",
+    """SELECT src, dst, count(*) AS w FROM (
+  SELECT a.doc_id AS src, b.doc_id AS dst FROM shingles a JOIN shingles b ON a.h = b.h AND a.doc_id < b.doc_id WHERE a.n <= 50
+  UNION ALL SELECT first AS src, doc_id AS dst FROM shingles WHERE n > 50 AND doc_id > first) GROUP BY 1, 2 HAVING count(*) >= 3""",
     "sum",
 )
 def near_dup(spark: SparkSession, sf: str) -> DataFrame:
-    """Documents that share at least three 8-word shingles; shingles of more than 50 documents are boilerplate by definition."""
+    """Documents that share at least three 8-word shingles.  A shingle of more than ``HOT`` documents links each of them to the first, not all pairs."""
     words = F.filter(F.split(F.lower("text"), r"\s+"), lambda x: x != "")
     docs = table(spark, sf, "documents").select("doc_id", words.alias("words")).where(F.size("words") >= 8)
     places = F.transform(F.sequence(F.lit(1), F.size("words") - 7), lambda i: text_id(F.array_join(F.slice("words", i, 8), " ")))
     shingles = docs.select("doc_id", F.explode(F.array_distinct(places)).alias("h"))
-    rare = shingles.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where("n between 2 and 50").select("h")
-    kept = shingles.join(rare, "h")
-    pairs = kept.select("h", F.col("doc_id").alias("src")).join(kept.select("h", F.col("doc_id").alias("dst")), "h").where("src < dst")
+    held_by = shingles.groupBy("h").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("first")).where("n > 1")
+    kept = shingles.join(held_by, "h")
+    few, many = kept.where(F.col("n") <= HOT), kept.where(F.col("n") > HOT)
+    pairs = few.select("h", F.col("doc_id").alias("src")).join(few.select("h", F.col("doc_id").alias("dst")), "h").where("src < dst").select("src", "dst")
+    pairs = pairs.unionByName(many.where("doc_id > first").select(F.col("first").alias("src"), F.col("doc_id").alias("dst")))
     return pairs.groupBy("src", "dst").agg(F.count(F.lit(1)).alias("w")).where("w >= 3")
 
 
@@ -212,7 +216,7 @@ PREPARE = {
 geo_radius AS (SELECT (16 * 4294967296) // CAST(round(3.14159265 * count(*)) AS BIGINT) AS r2 FROM customer)""",
     "near_dup": """words AS (SELECT doc_id, list_filter(regexp_split_to_array(lower(text), '\\s+'), lambda x: x <> '') AS ws FROM documents),
 all_shingles AS (SELECT DISTINCT doc_id, CAST('0x' || substr(md5(array_to_string(ws[i:i + 7], ' ')), 1, 15) AS BIGINT) AS h FROM (SELECT doc_id, ws, unnest(range(1, len(ws) - 6)) AS i FROM words WHERE len(ws) >= 8)),
-shingles AS (SELECT doc_id, h FROM all_shingles WHERE h IN (SELECT h FROM all_shingles GROUP BY h HAVING count(*) BETWEEN 2 AND 50))""",
+shingles AS (SELECT doc_id, h, n, first FROM (SELECT doc_id, h, count(*) OVER (PARTITION BY h) AS n, min(doc_id) OVER (PARTITION BY h) AS first FROM all_shingles) WHERE n > 1)""",
 }
 
 

@@ -50,7 +50,7 @@ def expand(
     else:
         if "vid" not in frontier.columns:
             frontier = frontier.select(F.col("dst").alias("vid")).distinct()
-        rows = balancing.STRATEGIES[balance](frontier.withColumnRenamed("vid", "src"), g.neighbours(direction))
+        rows = balancing.STRATEGIES[balance](frontier.withColumnRenamed("vid", "src"), g, direction)
     if state is not None:
         rows = rows.join(state.withColumnRenamed("vid", "dst"), "dst", "left")
     if cond is not None:
@@ -70,13 +70,13 @@ def expand(
 def pull(g: Graph, unvisited: DataFrame, frontier: DataFrame, early_exit: str = "semi") -> DataFrame:
     """Unvisited vertices with a neighbour in the frontier: the new frontier ``(vid)``, without repeats.
 
-    early_exit  ``'semi'``: semi-joins, which stop at a vertex's first match; ``'array'``: one task tests a chunk
+    early_exit  ``'semi'``: only edges of unvisited vertices go on, and each is looked up once; ``'array'``: one task tests a chunk
                 of the vertex's neighbours against the bitmap and stops inside it; ``'none'``: every edge is looked at.
     """
     into = g.reverse.select(F.col("src").alias("vid"), F.col("dst").alias("parent"))
     if early_exit == "semi":
-        alive = into.join(frontier.select(F.col("vid").alias("parent")), "parent", "left_semi")
-        return unvisited.select("vid").join(alive, "vid", "left_semi")
+        asked = into.join(unvisited.select("vid"), "vid", "left_semi")
+        return asked.join(frontier.select(F.col("vid").alias("parent")), "parent", "left_semi").select("vid").distinct()
     if early_exit == "none":
         return unvisited.select("vid").join(into, "vid").join(frontier.select(F.col("vid").alias("parent")).distinct(), "parent").select("vid").distinct()
     if early_exit != "array":

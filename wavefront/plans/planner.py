@@ -140,7 +140,7 @@ def lower(plan: FrontierPlan, g: Graph, max_rounds: int | None = None) -> Run:
         else:
             found = one_round(plan, g, rings.ring(r))
         found, visited = found.select("vid"), rings.all().select("vid")
-        fresh = ops.unseen(found, visited.distinct()) if plan.idempotent else ops.unseen(found.distinct(), visited)
+        fresh = ops.unseen(found, visited) if plan.idempotent else ops.unseen(found.distinct(), visited)
         got = rings.append(fresh, r + 1, n=rows())["n"]
         met[0] += got
         return got

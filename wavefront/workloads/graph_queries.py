@@ -8,10 +8,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .. import metrics
-from ..algos.bfs import bfs, bfs_unrolled
+from ..algos.bfs import bfs, bfs_unrolled, with_parents
 from ..algos.centrality import betweenness
 from ..algos.independent import color, mis
 from ..algos.labels import components, label_prop
+from ..algos.local import bfs_blocks, sssp_blocks
 from ..algos.pagerank import SCALE, pagerank
 from ..algos.sssp import sssp
 from ..algos.triangles import triangles
@@ -20,13 +21,16 @@ from ..graph import Graph
 from ..graphs import build, edges_sql
 from ..operators import blocks, frontier, ops
 from ..plans import planner
+from ..storage import cut
 from .catalog import add
 
 STAND_INS = ("buyer_seller", "supply", "rmat", "geo", "part_grid")
 HUB_START = {"rmat", "page_link"}
-#: Rounds cost about a second whatever they hold, so graphs of long diameter are cut here and run whole in the bench.
-BOUND = {"geo": 10, "part_grid": 10, "event_path": 10}
-COLOR_ROUNDS, MIS_ROUNDS, LABEL_ROUNDS, BC_SOURCES = 6, 12, 3, 4
+#: Graphs of long diameter: a round costs its fixed price whatever it holds, so searches there go by blocks, to the end.
+LONG = {"geo", "part_grid", "event_path"}
+#: Blocks this small force several of them (and messages between them) even on the test tables.
+SMALL_BLOCK = 2000
+LABEL_ROUNDS = 3
 
 
 def start_of(g: Graph) -> int:
@@ -48,12 +52,11 @@ def with_edges(name: str, *parts: str) -> str:
     return "WITH RECURSIVE " + ",\n".join([edges_sql(name), *ctes]) + "\n" + select
 
 
-def bfs_cte(name: str, most: int | None = None, sources: str | None = None) -> list[str]:
-    bound = f" AND b.lvl < {most}" if most else ""
+def bfs_cte(name: str, sources: str | None = None) -> list[str]:
     return [
         f"starts AS ({sources or start_sql(name)})",
         f"""bfs(v, lvl) USING KEY (v) AS (SELECT v, 0 FROM starts UNION
-SELECT e.dst, min(b.lvl) + 1 FROM bfs b JOIN edges e ON e.src = b.v LEFT JOIN recurring.bfs r ON r.v = e.dst WHERE r.v IS NULL{bound} GROUP BY e.dst)""",
+SELECT e.dst, min(b.lvl) + 1 FROM bfs b JOIN edges e ON e.src = b.v LEFT JOIN recurring.bfs r ON r.v = e.dst WHERE r.v IS NULL GROUP BY e.dst)""",
     ]
 
 
@@ -68,7 +71,16 @@ for _g in (*STAND_INS, "event_path", "user_hop", "trade", "page_link", "coorder"
         on(_g, metrics.profile),
         with_edges(_g, "deg AS (SELECT src, count(*) AS d FROM edges GROUP BY src)", "SELECT count(*) AS n_vertices, CAST(sum(d) AS BIGINT) AS n_edges, max(d) AS max_degree, CAST(sum(d) * 1000 // count(*) AS BIGINT) AS mean_degree_milli FROM deg"),
     )
+_SWEEP = [
+    "deg AS (SELECT src, count(*) AS d FROM edges GROUP BY src)",
+    "far AS (SELECT v FROM bfs ORDER BY lvl DESC, v LIMIT 1)",
+    """back(v, lvl) USING KEY (v) AS (SELECT v, 0 FROM far UNION
+SELECT e.dst, min(b.lvl) + 1 FROM back b JOIN edges e ON e.src = b.v LEFT JOIN recurring.back r ON r.v = e.dst WHERE r.v IS NULL GROUP BY e.dst)""",
+    """SELECT count(*) AS n_vertices, CAST(sum(d) AS BIGINT) AS n_edges, max(d) AS max_degree, (SELECT max(lvl) FROM back) AS diameter,
+  CASE WHEN max(d) * 1000 > 8 * CAST(sum(d) * 1000 // count(*) AS BIGINT) THEN 'scale-free' ELSE 'mesh' END AS kind FROM deg""",
+]
 for _g in STAND_INS:
+    add(f"graph_table_{_g}", on(_g, lambda g: metrics.dataset_row(g, start_of(g))), with_edges(_g, *bfs_cte(_g), *_SWEEP))
     add(
         f"degree_hist_{_g}",
         on(_g, metrics.degree_histogram),
@@ -79,12 +91,19 @@ for _g in STAND_INS:
 # --- W2, W8, W9: breadth-first search and its variants ------------------------------------
 
 
+def _levels(g: Graph, **options) -> DataFrame:
+    run = bfs_blocks(g, start_of(g)) if g.name in LONG and not options else bfs(g, start_of(g), **options)
+    return run.result.select("vid", F.col("level").cast("int").alias("level"))
+
+
 def _bfs(name: str, **options):
-    return on(name, lambda g: bfs(g, start_of(g), max_rounds=BOUND.get(name), **options).result.select("vid", F.col("level").cast("int").alias("level")))
+    return on(name, lambda g: _levels(g, **options))
 
 
 for _g in (*STAND_INS, "event_path"):
-    add(f"bfs_push_{_g}", _bfs(_g), with_edges(_g, *bfs_cte(_g, BOUND.get(_g)), LEVELS))
+    add(f"bfs_push_{_g}", _bfs(_g), with_edges(_g, *bfs_cte(_g), LEVELS))
+for _g in ("geo", "part_grid", "event_path", "rmat"):
+    add(f"bfs_blocks_{_g}", on(_g, lambda g: bfs_blocks(g, start_of(g), SMALL_BLOCK).result), with_edges(_g, *bfs_cte(_g), LEVELS))
 for _g in ("buyer_seller", "rmat", "supply"):
     add(f"bfs_pull_{_g}", _bfs(_g, direction="pull"), with_edges(_g, *bfs_cte(_g), LEVELS))
     add(f"bfs_auto_{_g}", _bfs(_g, direction="auto"), with_edges(_g, *bfs_cte(_g), LEVELS))
@@ -95,18 +114,18 @@ for _g in ("buyer_seller", "user_hop"):
 add("bfs_idem_global_user_hop", _bfs("user_hop", idempotent=True, culling="global"), with_edges("user_hop", *bfs_cte("user_hop"), LEVELS))
 add("bfs_push_planned_supply", on("supply", lambda g: planner.bfs_plan(start_of(g)).run(g).result.select("vid", F.col("level").cast("int").alias("level"))), with_edges("supply", *bfs_cte("supply"), LEVELS))
 
-add("bfs_unrolled_part_grid", on("part_grid", lambda g: bfs_unrolled(g, start_of(g), 4, 12).result), with_edges("part_grid", *bfs_cte("part_grid", 12), LEVELS))
+add("bfs_unrolled_user_hop", on("user_hop", lambda g: bfs_unrolled(g, start_of(g), 3).result), with_edges("user_hop", *bfs_cte("user_hop"), LEVELS))
 
 for _g in ("supply", "rmat", "part_grid"):
     add(
         f"bfs_tree_{_g}",
-        on(_g, lambda g: bfs(g, start_of(g), with_pred=True, max_rounds=BOUND.get(g.name)).result.select("vid", F.col("level").cast("int").alias("level"), F.coalesce("pred", F.lit(-1).cast("long")).alias("pred"))),
-        with_edges(_g, *bfs_cte(_g, BOUND.get(_g)), "SELECT b.v AS vid, CAST(b.lvl AS INTEGER) AS level, coalesce(min(p.v), -1) AS pred FROM bfs b LEFT JOIN (SELECT e.dst, q.v, q.lvl FROM edges e JOIN bfs q ON q.v = e.src) p ON p.dst = b.v AND p.lvl = b.lvl - 1 GROUP BY b.v, b.lvl"),
+        on(_g, lambda g: with_parents(g, cut(_levels(g), "levels")[0]).select("vid", "level", F.coalesce("pred", F.lit(-1).cast("long")).alias("pred"))),
+        with_edges(_g, *bfs_cte(_g), "SELECT b.v AS vid, CAST(b.lvl AS INTEGER) AS level, coalesce(min(p.v), -1) AS pred FROM bfs b LEFT JOIN (SELECT e.dst, q.v, q.lvl FROM edges e JOIN bfs q ON q.v = e.src) p ON p.dst = b.v AND p.lvl = b.lvl - 1 GROUP BY b.v, b.lvl"),
     )
 add(
     "bfs_multi_supply",
     on("supply", lambda g: bfs(g, [0, 1, 2]).result.select("vid", F.col("level").cast("int").alias("level"))),
-    with_edges("supply", *bfs_cte("supply", None, "SELECT * FROM (VALUES (0::BIGINT), (1), (2)) t(v)"), LEVELS),
+    with_edges("supply", *bfs_cte("supply", "SELECT * FROM (VALUES (0::BIGINT), (1), (2)) t(v)"), LEVELS),
 )
 add(
     "bfs_all_vertices_page_link",
@@ -118,19 +137,20 @@ _ROUNDS_SQL = """SELECT CAST(lvl AS INTEGER) AS round, count(*) AS frontier_in,
   coalesce(lead(count(*)) OVER (ORDER BY lvl), 0) AS frontier_out FROM bfs JOIN (SELECT src, count(*) AS d FROM edges GROUP BY src) ON src = v GROUP BY lvl"""
 
 
-def _rounds(name: str, bound: int | None):
+def _rounds(name: str):
     def query(spark: SparkSession, sf: str) -> DataFrame:
         g = build(name, spark, sf).stored()
-        run = bfs(g, start_of(g), max_rounds=bound, measure=True)
+        if name in LONG:
+            return metrics.level_profile(g, _levels(g))
+        run = bfs(g, start_of(g), measure=True)
         rows = [(r.round, r.frontier_in, r.edges_touched, r.frontier_out) for r in run.rounds]
         return spark.createDataFrame(rows, "round int, frontier_in long, edges_touched long, frontier_out long")
 
     return query
 
 
-for _g in ("buyer_seller", "rmat", "part_grid", "event_path"):
-    _b = BOUND.get(_g)
-    add(f"bfs_rounds_{_g}", _rounds(_g, _b), with_edges(_g, *bfs_cte(_g, _b), f"SELECT * FROM ({_ROUNDS_SQL})" + (f" WHERE round < {_b}" if _b else "")))
+for _g in ("buyer_seller", "rmat", "geo", "part_grid", "event_path"):
+    add(f"bfs_rounds_{_g}", _rounds(_g), with_edges(_g, *bfs_cte(_g), _ROUNDS_SQL))
 
 for _g in ("buyer_seller", "rmat", "user_hop"):
     add(
@@ -148,29 +168,36 @@ for _g in ("buyer_seller", "rmat", "user_hop"):
 # --- W6, W10: shortest paths ----------------------------------------------------------------
 
 
-def sssp_cte(name: str, most: int | None) -> list[str]:
-    bound = f" AND s.hops < {most}" if most else ""
+def sssp_cte(name: str) -> list[str]:
     return [
         f"starts AS ({start_sql(name)})",
-        f"""paths(v, d, hops) USING KEY (v) AS (SELECT v, 0::BIGINT, 0 FROM starts UNION
-SELECT e.dst, min(s.d + e.w), min(s.hops) + 1 FROM paths s JOIN edges e ON e.src = s.v LEFT JOIN recurring.paths r ON r.v = e.dst WHERE (r.v IS NULL OR r.d > s.d + e.w){bound} GROUP BY e.dst)""",
+        """paths(v, d) USING KEY (v) AS (SELECT v, 0::BIGINT FROM starts UNION
+SELECT e.dst, min(s.d + e.w) FROM paths s JOIN edges e ON e.src = s.v LEFT JOIN recurring.paths r ON r.v = e.dst WHERE r.v IS NULL OR r.d > s.d + e.w GROUP BY e.dst)""",
     ]
 
 
 _DIST = "SELECT v AS vid, d AS dist FROM paths"
 for _g in ("supply", "rmat", "buyer_seller", "trade"):
-    add(f"sssp_{_g}", on(_g, lambda g: sssp(g, start_of(g)).result), with_edges(_g, *sssp_cte(_g, None), _DIST))
+    add(f"sssp_{_g}", on(_g, lambda g: sssp(g, start_of(g)).result), with_edges(_g, *sssp_cte(_g), _DIST))
+for _g in ("geo", "part_grid"):
+    add(f"sssp_{_g}", on(_g, lambda g: sssp_blocks(g, start_of(g)).result), with_edges(_g, *sssp_cte(_g), _DIST))
+    add(f"sssp_blocks_{_g}", on(_g, lambda g: sssp_blocks(g, start_of(g), SMALL_BLOCK).result), with_edges(_g, *sssp_cte(_g), _DIST))
 for _g, _d in (("supply", 8), ("coorder", 1)):
-    add(f"sssp_delta_{_g}", on(_g, lambda g, d=_d: sssp(g, start_of(g), delta=d).result), with_edges(_g, *sssp_cte(_g, None), _DIST))
+    add(f"sssp_delta_{_g}", on(_g, lambda g, d=_d: sssp(g, start_of(g), delta=d).result), with_edges(_g, *sssp_cte(_g), _DIST))
 add(
     "sssp_pred_supply",
     on("supply", lambda g: sssp(g, start_of(g), with_pred=True).result.select("vid", "dist", F.coalesce("pred", F.lit(-1).cast("long")).alias("pred"))),
-    with_edges("supply", *sssp_cte("supply", None), "SELECT p.v AS vid, p.d AS dist, coalesce(min(q.v), -1) AS pred FROM paths p LEFT JOIN (SELECT e.dst, e.w, s.v, s.d FROM edges e JOIN paths s ON s.v = e.src) q ON q.dst = p.v AND q.d + q.w = p.d AND p.v <> (SELECT v FROM starts) GROUP BY p.v, p.d"),
+    with_edges("supply", *sssp_cte("supply"), "SELECT p.v AS vid, p.d AS dist, coalesce(min(q.v), -1) AS pred FROM paths p LEFT JOIN (SELECT e.dst, e.w, s.v, s.d FROM edges e JOIN paths s ON s.v = e.src) q ON q.dst = p.v AND q.d + q.w = p.d AND p.v <> (SELECT v FROM starts) GROUP BY p.v, p.d"),
 )
 add(
     "near_far_split_supply",
     on("supply", lambda g: frontier.split_priority(sssp(g, start_of(g)).result, F.col("dist"), 3).select("vid", "is_near")),
-    with_edges("supply", *sssp_cte("supply", None), "SELECT v AS vid, d < 3 AS is_near FROM paths"),
+    with_edges("supply", *sssp_cte("supply"), "SELECT v AS vid, d < 3 AS is_near FROM paths"),
+)
+add(
+    "near_far_split_part_grid",
+    on("part_grid", lambda g: frontier.split_priority(sssp_blocks(g, start_of(g)).result, F.col("dist"), 100).select("vid", "is_near")),
+    with_edges("part_grid", *sssp_cte("part_grid"), "SELECT v AS vid, d < 100 AS is_near FROM paths"),
 )
 
 
@@ -199,7 +226,21 @@ for _g in STAND_INS:
     add(f"pr_pull_5_{_g}", on(_g, _pr("pull", 5)), pr_sql(_g, 5))
 add("pr_push_5_rmat", on("rmat", _pr("push", 5)), pr_sql("rmat", 5))
 add("pr_converged_user_hop", on("user_hop", lambda g: pagerank(g, iters=30, tol=1e-4, active_only=True).result.select("vid", F.round(F.col("rank") * SCALE).cast("long").alias("rank_fx"))))
-add("pr_spread_event_path", on("event_path_directed", lambda g: pagerank(g, iters=3, arithmetic="fixed", dangling="spread").result.withColumnRenamed("rank", "rank_fx")))
+add("pr_spread_event_path", on("event_path_directed", lambda g: pagerank(g, iters=3, arithmetic="fixed", dangling="spread").result.withColumnRenamed("rank", "rank_fx")), with_edges(
+    "event_path_directed",
+    "ends AS MATERIALIZED (SELECT src AS v FROM edges UNION SELECT dst FROM edges)",
+    "deg AS MATERIALIZED (SELECT ends.v, count(e.src) AS d FROM ends LEFT JOIN edges e ON e.src = ends.v GROUP BY ends.v)",
+    "size AS (SELECT count(*) AS n FROM ends)",
+    *[
+        f"""pr{k} AS MATERIALIZED (SELECT deg.v, deg.d, CAST((1000000000000 * 15 // 100) // (SELECT n FROM size)
+  + (CAST((SELECT coalesce(sum(rank), 0) FROM pr{k - 1} WHERE d = 0) AS BIGINT) * 85 // 100) // (SELECT n FROM size) + coalesce(sum((p.rank * 85) // (100 * p.d)), 0) AS BIGINT) AS rank
+FROM deg LEFT JOIN edges e ON e.dst = deg.v LEFT JOIN pr{k - 1} p ON p.v = e.src GROUP BY deg.v, deg.d)"""
+        if k
+        else "pr0 AS MATERIALIZED (SELECT v, d, CAST(1000000000000 // (SELECT n FROM size) AS BIGINT) AS rank FROM deg)"
+        for k in range(4)
+    ],
+    "SELECT v AS vid, rank AS rank_fx FROM pr3",
+))
 
 
 # --- W7, W14: colouring, independent sets, labels, centrality -------------------------------------
@@ -207,35 +248,43 @@ add("pr_spread_event_path", on("event_path_directed", lambda g: pagerank(g, iter
 _HASH = "CAST('0x' || substr(md5('{tag}:' || s.r || ':' || {v}), 1, 8) AS BIGINT)"
 
 
-def color_cte(rounds: int) -> str:
+def color_cte(rehash: bool = True, two_sided: bool = False) -> str:
+    """Rounds until nobody is uncoloured."""
     own, other = _HASH.format(tag="c", v="s.v"), _HASH.replace("s.r", "t.r").format(tag="c", v="t.v")
+    if not rehash:
+        own, other = own.replace("s.r", "0"), other.replace("t.r", "0")
+    wins = f"WHEN s.c IS NULL AND (m.top IS NULL OR row({own}, s.v) > m.top) THEN {'2 * s.r' if two_sided else 's.r'}"
+    loses = f" WHEN s.c IS NULL AND row({own}, s.v) < m.low THEN 2 * s.r + 1" if two_sided else ""
     return f"""rounds(r, v, c) AS (SELECT 0, src, NULL::INTEGER FROM (SELECT DISTINCT src FROM edges) UNION ALL
-SELECT s.r + 1, s.v, CASE WHEN s.c IS NULL AND (m.top IS NULL OR row({own}, s.v) > m.top) THEN s.r ELSE s.c END
-FROM rounds s LEFT JOIN (SELECT e.src, max(row({other}, t.v)) AS top FROM edges e JOIN rounds t ON t.v = e.dst AND t.c IS NULL GROUP BY e.src) m ON m.src = s.v WHERE s.r < {rounds})"""
-
-
-for _g in ("user_hop", "coorder", "geo", "rmat"):
-    _last = f"(SELECT v, coalesce(c, -1) AS c FROM rounds WHERE r = {COLOR_ROUNDS})"
-    add(f"color_{_g}", on(_g, lambda g: color(g, max_rounds=COLOR_ROUNDS).result), with_edges(_g, color_cte(COLOR_ROUNDS), f"SELECT v AS vid, c AS color FROM {_last}"))
-_last = f"(SELECT v, coalesce(c, -1) AS c FROM rounds WHERE r = {COLOR_ROUNDS})"
-add("color_stats_coorder", on("coorder", lambda g: metrics.color_stats(color(g, max_rounds=COLOR_ROUNDS).result)), with_edges("coorder", color_cte(COLOR_ROUNDS), f"SELECT c AS color, count(*) AS n FROM {_last} GROUP BY c"))
+SELECT s.r + 1, s.v, CASE {wins}{loses} ELSE s.c END
+FROM rounds s LEFT JOIN (SELECT e.src, max(row({other}, t.v)) AS top, min(row({other}, t.v)) AS low FROM edges e JOIN rounds t ON t.v = e.dst AND t.c IS NULL GROUP BY e.src) m ON m.src = s.v
+WHERE (SELECT count(*) FROM rounds u WHERE u.c IS NULL) > 0)"""
+
+
+_COLORED = "SELECT v AS vid, c AS color FROM rounds WHERE r = (SELECT max(r) FROM rounds)"
+for _g in ("user_hop", "coorder", "rmat"):
+    add(f"color_{_g}", on(_g, lambda g: color(g).result), with_edges(_g, color_cte(), _COLORED))
+add("color_geo", on("geo", lambda g: color(g, tail_edges=0).result), with_edges("geo", color_cte(), _COLORED))
+add("color_two_sided_geo", on("geo", lambda g: color(g, two_sided=True).result), with_edges("geo", color_cte(two_sided=True), _COLORED))
+add("color_fixed_hash_geo", on("geo", lambda g: color(g, rehash=False).result), with_edges("geo", color_cte(rehash=False), _COLORED))
+add("color_stats_coorder", on("coorder", lambda g: metrics.color_stats(color(g).result)), with_edges("coorder", color_cte(), f"SELECT color, count(*) AS n FROM ({_COLORED}) GROUP BY color"))
 add("color_violations_coorder", on("coorder", lambda g: metrics.color_violations(g, color(g).result)), "SELECT 0::BIGINT AS n_violations")
 add("color_two_sided_violations_geo", on("geo", lambda g: metrics.color_violations(g, color(g, two_sided=True).result)), "SELECT 0::BIGINT AS n_violations")
 add("color_fixed_hash_violations_geo", on("geo", lambda g: metrics.color_violations(g, color(g, rehash=False).result)), "SELECT 0::BIGINT AS n_violations")
 
 
-def mis_cte(rounds: int) -> str:
+def mis_cte() -> str:
     own, other = _HASH.format(tag="m", v="s.v"), _HASH.replace("s.r", "t.r").format(tag="m", v="t.v")
     own2 = own.replace("s.", "x.")
     return f"""rounds(r, v, c) AS (SELECT 0, src, NULL::BOOLEAN FROM (SELECT DISTINCT src FROM edges) UNION ALL
 SELECT s.r + 1, s.v, CASE WHEN s.c IS NOT NULL THEN s.c WHEN m.top IS NULL OR row({own}, s.v) > m.top THEN true WHEN n.src IS NOT NULL THEN false END
 FROM rounds s LEFT JOIN (SELECT e.src, max(row({other}, t.v)) AS top FROM edges e JOIN rounds t ON t.v = e.dst AND t.c IS NULL GROUP BY e.src) m ON m.src = s.v
 LEFT JOIN (SELECT DISTINCT e.src FROM edges e JOIN rounds x ON x.v = e.dst AND x.c IS NULL LEFT JOIN (SELECT e.src, max(row({other}, t.v)) AS top FROM edges e JOIN rounds t ON t.v = e.dst AND t.c IS NULL GROUP BY e.src) y ON y.src = x.v
-  WHERE y.top IS NULL OR row({own2}, x.v) > y.top) n ON n.src = s.v WHERE s.r < {rounds})"""
+  WHERE y.top IS NULL OR row({own2}, x.v) > y.top) n ON n.src = s.v WHERE (SELECT count(*) FROM rounds u WHERE u.c IS NULL) > 0)"""
 
 
 for _g in ("near_dup", "coorder"):
-    add(f"mis_{_g}", on(_g, lambda g: mis(g).result), with_edges(_g, mis_cte(MIS_ROUNDS), f"SELECT v AS vid, coalesce(c, false) AS in_set FROM rounds WHERE r = {MIS_ROUNDS}"))
+    add(f"mis_{_g}", on(_g, lambda g: mis(g).result), with_edges(_g, mis_cte(), "SELECT v AS vid, c AS in_set FROM rounds WHERE r = (SELECT max(r) FROM rounds)"))
 add("mis_violations_near_dup", on("near_dup", lambda g: metrics.mis_violations(g, mis(g).result)), "SELECT 0::BIGINT AS inside_edges, 0::BIGINT AS uncovered")
 
 for _g in ("coorder", "user_hop", "near_dup"):
@@ -251,7 +300,7 @@ SELECT h.r + 1, h.src, arg_max(h.label, row(h.weight, -h.label)) FROM (SELECT l.
     )
 
 _BC = [
-    f"starts AS (SELECT DISTINCT src AS s FROM edges ORDER BY 1 LIMIT {BC_SOURCES})",
+    "starts AS (SELECT DISTINCT src AS s FROM edges)",
     """dist(s, v, lvl) USING KEY (s, v) AS (SELECT s, s, 0 FROM starts UNION
 SELECT d.s, e.dst, min(d.lvl) + 1 FROM dist d JOIN edges e ON e.src = d.v LEFT JOIN recurring.dist r ON r.s = d.s AND r.v = e.dst WHERE r.v IS NULL GROUP BY d.s, e.dst)""",
     """sig(s, v, lvl, sigma) AS (SELECT s, s, 0, 1.0::DOUBLE FROM starts UNION ALL
@@ -264,11 +313,7 @@ LEFT JOIN (edges e JOIN sig c ON c.v = e.dst JOIN dep x ON x.s = c.s AND x.v = c
 
 
 def _bc(style: str):
-    def make(g: Graph) -> DataFrame:
-        sources = [r.vid for r in g.vertices.orderBy("vid").limit(BC_SOURCES).collect()]
-        return betweenness(g, sources, style).result.select("vid", F.round("bc", 4).alias("bc"))
-
-    return make
+    return lambda g: betweenness(g, None, style).result.select("vid", F.round("bc", 4).alias("bc"))
 
 
 for _g, _style in (("user_hop", "push"), ("coorder", "push"), ("coorder", "pull"), ("trade", "pull")):
@@ -303,7 +348,7 @@ add("gather_unfused_supply", on("supply", lambda g: ops.gather(g, g.vertices, F.
 for _g in ("event_path_directed", "supply"):
     add(f"gather_max_out_{_g}", on(_g, lambda g: ops.gather(g, ops.ALL, F.col("dst"), "max", -1)), with_edges(_g, "SELECT v AS vid, coalesce(max(e.dst), -1) AS reduced FROM (SELECT src AS v FROM edges UNION SELECT dst FROM edges) LEFT JOIN edges e ON e.src = v GROUP BY v"))
     add(f"gather_sum_in_{_g}", on(_g, lambda g: ops.gather(g, ops.ALL, F.col("w"), "sum", 0, direction="in")), with_edges(_g, "SELECT v AS vid, CAST(coalesce(sum(e.w), 0) AS BIGINT) AS reduced FROM (SELECT src AS v FROM edges UNION SELECT dst FROM edges) LEFT JOIN edges e ON e.dst = v GROUP BY v"))
-    add(f"gather_neighbors_{_g}", on(_g, lambda g: ops.gather(g, g.vertices.where("vid < 50"), F.col("w"), emit="neighbors")), with_edges(_g, "SELECT src AS vid, dst AS neighbor FROM edges WHERE src < 50"))
+    add(f"gather_neighbors_{_g}", on(_g, lambda g: ops.gather(g, g.vertices, F.col("w"), emit="neighbors")), with_edges(_g, "SELECT src AS vid, dst AS neighbor FROM edges"))
 for _r, _sql in (("min", "min(w)"), ("max", "max(w)"), ("count", "count(*)"), ("argmax", "max(row(w, dst))[2]")):
     _reducer = (lambda c: F.max(c).getField("dst")) if _r == "argmax" else _r
     add(
@@ -314,40 +359,47 @@ for _r, _sql in (("min", "min(w)"), ("max", "max(w)"), ("count", "count(*)"), ("
 add("expand_all_supply", on("supply", lambda g: ops.expand(g)), with_edges("supply", "SELECT DISTINCT dst AS vid FROM edges"))
 add(
     "expand_noout_supply",
-    on("supply", lambda g: ops.expand(g, g.vertices.where("vid < 10"), apply={"cand": F.col("w") + 1}, emit=None).groupBy("vid").agg(F.min("cand").alias("cand"))),
-    with_edges("supply", "SELECT dst AS vid, min(w + 1) AS cand FROM edges WHERE src < 10 GROUP BY dst"),
+    on("supply", lambda g: ops.expand(g, g.vertices, apply={"cand": F.col("w") + 1}, emit=None).groupBy("vid").agg(F.min("cand").alias("cand"))),
+    with_edges("supply", "SELECT dst AS vid, min(w + 1) AS cand FROM edges GROUP BY dst"),
 )
 add(
     "expand_cond_apply_supply",
-    on("supply", lambda g: ops.expand(g, g.vertices.where("vid < 10"), cond=F.col("w") > 40, apply={"twice": F.col("w") * 2}, emit="edge").select("src", "dst", "twice")),
-    with_edges("supply", "SELECT src, dst, w * 2 AS twice FROM edges WHERE src < 10 AND w > 40"),
+    on("supply", lambda g: ops.expand(g, g.vertices, cond=F.col("w") > 40, apply={"twice": F.col("w") * 2}, emit="edge").select("src", "dst", "twice")),
+    with_edges("supply", "SELECT src, dst, w * 2 AS twice FROM edges WHERE w > 40"),
 )
 add(
     "expand_edge_frontier_coorder",
-    on("coorder", lambda g: ops.expand(g, g.edges.where("src = 0"))),
-    with_edges("coorder", "SELECT DISTINCT e.dst AS vid FROM edges f JOIN edges e ON e.src = f.dst WHERE f.src = 0"),
+    on("coorder", lambda g: ops.expand(g, g.edges)),
+    with_edges("coorder", "SELECT DISTINCT e.dst AS vid FROM edges f JOIN edges e ON e.src = f.dst"),
 )
 for _strategy in ("edges", "vertices", "classes", "salt", "auto"):
     for _g in ("rmat", "part_grid"):
         add(
             f"expand_{_strategy}_{_g}",
-            on(_g, lambda g, s=_strategy: ops.expand(g, g.vertices.where("vid % 3 = 0"), emit="edge", balance=s).select("src", "dst", "w")),
-            with_edges(_g, "SELECT src, dst, w FROM edges WHERE src % 3 = 0"),
+            on(_g, lambda g, s=_strategy: ops.expand(g, g.vertices, emit="edge", balance=s).select("src", "dst", "w")),
+            with_edges(_g, "SELECT src, dst, w FROM edges"),
         )
 for _g in ("supply", "rmat"):
     add(
         f"expand_multi_pass_{_g}",
-        on(_g, lambda g: multi_pass.expand(g, g.vertices.where("vid % 3 = 0"))),
-        with_edges(_g, "SELECT src, dst, row_number() OVER (ORDER BY src, dst) - 1 AS out_pos FROM edges WHERE src % 3 = 0"),
+        on(_g, lambda g: multi_pass.expand(g, g.vertices)),
+        with_edges(_g, "SELECT src, dst, row_number() OVER (ORDER BY src, dst) - 1 AS out_pos FROM edges"),
     )
-add("bfs_recursive_sql_hier", on("hier", lambda g: recursive_sql.bfs(g, 10 * 10**12, 6)), with_edges("hier", *bfs_cte("hier", 6, "SELECT 10000000000000 AS v"), LEVELS))
+add("bfs_recursive_sql_hier", on("hier", lambda g: recursive_sql.bfs(g, 10 * 10**12, 6)), with_edges("hier", *bfs_cte("hier", "SELECT 10000000000000 AS v"), LEVELS))
 add("select_exact_user_hop", on("user_hop", lambda g: ops.select(ops.expand(g, dedup=False), F.col("vid") % 2 == 0, {"half": F.expr("vid div 2")})), with_edges("user_hop", "SELECT DISTINCT dst AS vid, dst // 2 AS half FROM edges WHERE dst % 2 = 0"))
 for _how in ("heuristic", "global"):
     add(f"select_{_how}_user_hop", on("user_hop", lambda g, h=_how: ops.select(ops.expand(g, dedup=False), dedup=h).distinct()), with_edges("user_hop", "SELECT DISTINCT dst AS vid FROM edges"))
+
+
+def _second_step(g: Graph, levels: DataFrame) -> DataFrame:
+    """The pull of a search's second round: those beyond level 1 ask for neighbours in it."""
+    return ops.pull(g, levels.where("level > 1"), levels.where("level = 1"))
+
+
 add(
     "pull_step_user_hop",
-    on("user_hop", lambda g: ops.pull(g, g.vertices.where("vid >= 20"), g.vertices.where("vid < 3"))),
-    with_edges("user_hop", "SELECT DISTINCT src AS vid FROM edges WHERE src >= 20 AND dst < 3"),
+    on("user_hop", lambda g: _second_step(g, cut(_levels(g), "levels")[0])),
+    with_edges("user_hop", *bfs_cte("user_hop"), "SELECT DISTINCT e.src AS vid FROM edges e JOIN bfs f ON f.v = e.dst AND f.lvl = 1 JOIN bfs u ON u.v = e.src AND u.lvl > 1"),
 )
 add("edge_numbers_coorder", on("coorder", lambda g: g.with_eid()), with_edges("coorder", "SELECT src, dst, w, row_number() OVER (ORDER BY src, dst) AS eid FROM edges"))
 
@@ -360,8 +412,8 @@ for _g, _methods in (("user_hop", ("sort_merge", "array", "bitmap")), ("coorder"
         add(f"intersect_{_m}_{_g}", on(_g, lambda g, m=_m: ops.intersect(g, g.edges.where("src < dst"), method=m)), with_edges(_g, _COMMON))
 add(
     "intersect_items_coorder",
-    on("coorder", lambda g: ops.intersect(g, g.edges.where("src < dst and src < 20"), emit="items", method="array")),
-    with_edges("coorder", "SELECT p.src AS left_vid, p.dst AS right_vid, a.dst AS item FROM edges p JOIN edges a ON a.src = p.src JOIN edges b ON b.src = p.dst AND b.dst = a.dst WHERE p.src < p.dst AND p.src < 20"),
+    on("coorder", lambda g: ops.intersect(g, g.edges.where("src < dst"), emit="items", method="array")),
+    with_edges("coorder", "SELECT p.src AS left_vid, p.dst AS right_vid, a.dst AS item FROM edges p JOIN edges a ON a.src = p.src JOIN edges b ON b.src = p.dst AND b.dst = a.dst WHERE p.src < p.dst"),
 )
 for _g in ("user_hop", "coorder", "trade", "rmat"):
     _tri = "t AS (SELECT a.src AS u, a.dst AS v, b.dst AS x FROM edges a JOIN edges b ON b.src = a.dst JOIN edges c ON c.src = a.src AND c.dst = b.dst WHERE a.src < a.dst AND a.dst < b.dst)"
