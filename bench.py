@@ -18,8 +18,7 @@ ROOT = Path(__file__).resolve().parent
 sys.path.insert(0, str(ROOT))
 os.environ["PYTHONPATH"] = f"{ROOT}:{os.environ.get('PYTHONPATH', '')}"
 
-HEADLINE = ("bfs_push_buyer_seller", "bfs_push_supply", "bfs_push_rmat", "pr_pull_1_buyer_seller", "pr_pull_1_supply", "pr_pull_1_rmat", "pr_push_1_rmat", "sssp_supply", "color_coorder", "triangles_user_hop", "segment_reduce_supply", "graph_profile_buyer_seller")
-LONG_BOUND = 12
+HEADLINE = ("bfs_push_buyer_seller", "bfs_push_supply", "bfs_push_rmat", "pr_pull_1_buyer_seller", "pr_pull_1_supply", "pr_pull_1_rmat", "pr_push_1_rmat", "sssp_supply", "color_coorder", "triangles_user_hop", "segment_reduce_supply", "graph_profile_buyer_seller", "bfs_push_geo", "bfs_push_part_grid", "sssp_part_grid")
 
 
 def timed(action) -> float:
@@ -48,6 +47,7 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     from wavefront import metrics
     from wavefront.algos.bfs import bfs
+    from wavefront.algos.local import bfs_blocks
     from wavefront.algos.pagerank import pagerank
     from wavefront.baselines import multi_pass
     from wavefront.graphs import build
@@ -59,17 +59,23 @@ def main() -> None:
     queries = {key: round(timed(lambda k=key: materialise(QUERIES[k](spark, sf_dir))), 3) for key in HEADLINE}
 
     measures: dict[str, object] = {}
-    for name in ("buyer_seller", "supply", "rmat", "part_grid"):
+    for name in ("buyer_seller", "supply", "rmat", "geo", "part_grid"):
         g = build(name, spark, sf_dir).stored()
-        start, bound = start_of(g), LONG_BOUND if name == "part_grid" else None
-        for label, options in (("push", {}), ("auto", {"direction": "auto"}), ("idempotent", {"idempotent": True})):
-            if label != "push" and name == "part_grid":
-                continue
-            run = bfs(g, start, max_rounds=bound, measure=True, **options)
-            top, near = metrics.peak_profile(run.rounds)
-            measures[f"bfs_{label}_{name}"] = {"ms": round(sum(r.wall_ms for r in run.rounds)), "rounds": len(run.rounds), "peak_mteps": round(top, 3), "rounds_near_peak": near}
+        start = start_of(g)
+        if name in ("geo", "part_grid"):  # long diameters: whole searches by blocks, and what the frontiers of their levels hold
+            run = bfs_blocks(g, start)
+            ms = sum(r.wall_ms for r in run.rounds)
+            series = metrics.level_profile(g, run.result).orderBy("round").collect()
+            measures[f"bfs_blocks_{name}"] = {"ms": round(ms), "rounds": len(run.rounds), "levels": len(series), "mteps": round(metrics.mteps(sum(r.edges_touched for r in series), ms), 3), "largest_frontier": max(r.frontier_in for r in series)}
+        else:
+            for label, options in (("push", {}), ("auto", {"direction": "auto"}), ("idempotent", {"idempotent": True}), ("auto_idempotent", {"direction": "auto", "idempotent": True})):
+                runs = sorted((bfs(g, start, measure=True, **options) for _ in range(3 if label == "push" else 1)), key=lambda r: sum(x.wall_ms for x in r.rounds))
+                run = runs[len(runs) // 2]
+                top, near = metrics.peak_profile(run.rounds)
+                measures[f"bfs_{label}_{name}"] = {"ms": round(sum(r.wall_ms for r in run.rounds)), "rounds": len(run.rounds), "peak_mteps": round(top, 3), "rounds_near_peak": near, "mteps_by_round": [round(r.mteps, 4) for r in run.rounds]}
         for style in ("pull", "push"):
-            measures[f"pagerank_ms_{style}_{name}"] = round(1000 * timed(lambda s=style: materialise(pagerank(g, iters=1, style=s).result)))
+            measures[f"pagerank_ms_{style}_{name}"] = round(1000 * best(lambda s=style: materialise(pagerank(g, iters=1, style=s).result)))
+        materialise(g.numbered), materialise(g.lists())  # layouts of the graph, as its edges are
         fused = best(lambda: materialise(blocks.balanced_expand(g.vertices, g.edges.select("src", "dst"), need_rank=True)))
         passes = best(lambda: materialise(multi_pass.expand(g, g.vertices)))
         reduce_fused = best(lambda: materialise(blocks.segment_reduce(g.vertices, g.edges, ops.F.col("w"))))
