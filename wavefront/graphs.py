@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from .graph import Graph
 from .ids import of_kind, text_id
+from .operators.neighbours import cell_neighbours, cells_sql
 from .storage import table
 
 BUILDERS: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -210,6 +211,13 @@ def near_dup(spark: SparkSession, sf: str) -> DataFrame:
     return pairs.groupBy("src", "dst").agg(F.count(F.lit(1)).alias("w")).where("w >= 3")
 
 
+@_graph("SELECT src, dst, greatest(dot, 1000) // 1000 AS w FROM nearest")
+def knn(spark: SparkSession, sf: str) -> DataFrame:
+    """Vectors and their nearest ones among those that share a bounded cell, weighted by the cosine in thousandths, one at least."""
+    nearest = cell_neighbours(table(spark, sf, "embeddings").select(F.col("vec_id").alias("vid"), F.col("embedding").alias("vector")))
+    return nearest.select("src", "dst", F.expr("greatest(dot, 1000L) div 1000").alias("w"))
+
+
 #: Common table expressions some definitions need before their own.
 PREPARE = {
     "geo": """geo_points AS (SELECT c_custkey AS k, CAST('0x' || substr(md5('x' || c_custkey), 1, 4) AS BIGINT) AS x, CAST('0x' || substr(md5('y' || c_custkey), 1, 4) AS BIGINT) AS y FROM customer),
@@ -217,6 +225,7 @@ geo_radius AS (SELECT (16 * 4294967296) // CAST(round(3.14159265 * count(*)) AS
     "near_dup": """words AS (SELECT doc_id, list_filter(regexp_split_to_array(lower(text), '\\s+'), lambda x: x <> '') AS ws FROM documents),
 all_shingles AS (SELECT DISTINCT doc_id, CAST('0x' || substr(md5(array_to_string(ws[i:i + 7], ' ')), 1, 15) AS BIGINT) AS h FROM (SELECT doc_id, ws, unnest(range(1, len(ws) - 6)) AS i FROM words WHERE len(ws) >= 8)),
 shingles AS (SELECT doc_id, h, n, first FROM (SELECT doc_id, h, count(*) OVER (PARTITION BY h) AS n, min(doc_id) OVER (PARTITION BY h) AS first FROM all_shingles) WHERE n > 1)""",
+    "knn": cells_sql("embeddings", "vec_id", "embedding"),
 }
 
 

@@ -65,7 +65,7 @@ LEVELS = "SELECT v AS vid, CAST(lvl AS INTEGER) AS level FROM bfs"
 
 # --- W1: dataset table -----------------------------------------------------------------
 
-for _g in (*STAND_INS, "event_path", "user_hop", "trade", "page_link", "coorder", "hier", "ship_chain", "dialog", "near_dup"):
+for _g in (*STAND_INS, "event_path", "user_hop", "trade", "page_link", "coorder", "hier", "ship_chain", "dialog", "near_dup", "knn"):
     add(
         f"graph_profile_{_g}",
         on(_g, metrics.profile),
@@ -287,7 +287,7 @@ for _g in ("near_dup", "coorder"):
     add(f"mis_{_g}", on(_g, lambda g: mis(g).result), with_edges(_g, mis_cte(), "SELECT v AS vid, c AS in_set FROM rounds WHERE r = (SELECT max(r) FROM rounds)"))
 add("mis_violations_near_dup", on("near_dup", lambda g: metrics.mis_violations(g, mis(g).result)), "SELECT 0::BIGINT AS inside_edges, 0::BIGINT AS uncovered")
 
-for _g in ("coorder", "user_hop", "near_dup"):
+for _g in ("coorder", "user_hop", "near_dup", "knn"):
     add(
         f"label_prop_{_g}",
         on(_g, lambda g: label_prop(g, rounds=LABEL_ROUNDS).result),
@@ -319,7 +319,7 @@ def _bc(style: str):
 for _g, _style in (("user_hop", "push"), ("coorder", "push"), ("coorder", "pull"), ("trade", "pull")):
     add(f"bc_{_style}_{_g}", on(_g, _bc(_style)), with_edges(_g, *_BC))
 
-for _g in ("page_link", "event_path", "near_dup"):
+for _g in ("page_link", "event_path", "near_dup", "knn"):
     add(
         f"components_{_g}",
         on(_g, lambda g: components(g).result),
