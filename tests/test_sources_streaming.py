@@ -113,6 +113,20 @@ def test_stream_static_join(spark, tiny):
     assert out.where("src = 0 and name is null").count() == 0 and out.count() == edges.count()
 
 
+def test_interval_join_of_streams_equals_batch(spark, tiny, tmp_path):
+    stream = streaming.edge_stream(staged(spark, tiny, tmp_path), "1 hour")
+    other = streaming.edge_stream(streaming.event_source(spark, str(tmp_path / "events")), "1 hour")
+    batch = streaming.edge_stream(table(spark, tiny, "events"))
+    want = rows(streaming.follow_ups(batch, batch.alias("later"), 86_400))
+    assert want and rows(run_stream(streaming.follow_ups(stream, other, 86_400), "follow", "append")) == want
+
+
+def test_interval_join_borders(spark):
+    edges = spark.createDataFrame([(0, 1, 7), (10, 1, 8), (20, 1, 9), (21, 1, 9), (10, 2, 8), (None, 1, 5), (5, None, 5)], "s long, src long, dst long").select(F.timestamp_seconds("s").alias("ts"), "src", "dst")
+    got = streaming.follow_ups(edges, edges, 10).select("src", F.unix_seconds("before_ts"), F.unix_seconds("after_ts"))
+    assert rows(got) == [(1, 0, 10), (1, 10, 20), (1, 20, 21)]
+
+
 def test_levels_after_new_edges(spark):
     g = make(spark, [(k, k + 1) for k in range(8)])
     added = Graph.from_edges(spark.createDataFrame([(0, 6, 1)], "src long, dst long, w long")).edges

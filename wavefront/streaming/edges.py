@@ -49,7 +49,12 @@ def _follow(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> It
 
 
 def transitions(events: DataFrame) -> DataFrame:
-    """(user_id, src, dst): each event and the user's event before it, across micro-batches (stateful, one id per user)."""
+    """(user_id, src, dst): each event and the user's event before it, across micro-batches (stateful, one id per user).
+
+    Rows are put in order within a micro-batch only: a user's row that arrives in a later batch than its successor
+    follows that batch's last row instead.  Sources that deliver a user's events out of order across batches should
+    be windowed first.  One user's rows of a micro-batch are held by one task, so the trigger's size bounds them.
+    """
     keyed = events.select("user_id", "event_id", F.col("ts").cast("timestamp").alias("ts"))
     return keyed.groupBy("user_id").applyInPandasWithState(_follow, "user_id long, src long, dst long", "last long", "append", GroupStateTimeout.NoTimeout)
 
@@ -59,6 +64,19 @@ def enrich(edges: DataFrame, vertices: DataFrame) -> DataFrame:
     return edges.join(vertices.withColumnRenamed("vid", "src"), "src", "left")
 
 
+def follow_ups(before: DataFrame, after: DataFrame, within: int = 3600) -> DataFrame:
+    """Interval join of two edge streams: (src, before_ts, before_dst, after_ts, after_dst) for edges of one source, the second later by at most ``within`` seconds.
+
+    Time is cut into slots of that length and joined on (src, slot), an earlier edge standing in its own slot and the next:
+    each pair meets once, a busy source is split by time, and both sides' state is cleared by their watermarks.
+    """
+    slot = F.floor(F.unix_micros("ts") / (within * 1_000_000))
+    first = before.select("src", F.col("ts").alias("before_ts"), F.col("dst").alias("before_dst"), F.explode(F.array(slot, slot + 1)).alias("slot"))
+    second = after.select(F.col("src").alias("after_src"), F.col("ts").alias("after_ts"), F.col("dst").alias("after_dst"), slot.alias("after_slot"))
+    soon = (F.col("after_ts") > F.col("before_ts")) & (F.col("after_ts") <= F.col("before_ts") + F.expr(f"interval {within} seconds"))
+    return first.join(second, (F.col("src") == F.col("after_src")) & (F.col("slot") == F.col("after_slot")) & soon).select("src", "before_ts", "before_dst", "after_ts", "after_dst")
+
+
 def refresh_levels(g: Graph, levels: DataFrame, added: DataFrame, max_rounds: int = 50) -> DataFrame:
     """Levels after the edges ``added`` joined the graph, recomputed only from vertices that got closer.
 

@@ -90,6 +90,17 @@ def rollup_trade(spark: SparkSession, sf: str) -> DataFrame:
     return named_.rollup("r_name", "n_name").agg(F.count(F.lit(1)).alias("n"))
 
 
+@named("cube_customers", "SELECT c_mktsegment, c_nationkey, grouping(c_mktsegment) * 2 + grouping(c_nationkey) AS level, count(*) AS n FROM customer GROUP BY CUBE (c_mktsegment, c_nationkey)")
+def cube_customers(spark: SparkSession, sf: str) -> DataFrame:
+    return table(spark, sf, "customer").cube("c_mktsegment", "c_nationkey").agg(F.grouping_id().alias("level"), F.count(F.lit(1)).alias("n"))
+
+
+@named("grouping_sets_orders", "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY GROUPING SETS ((o_orderstatus, o_orderpriority), (o_orderpriority), ())")
+def grouping_sets_orders(spark: SparkSession, sf: str) -> DataFrame:
+    status, urgency = F.col("o_orderstatus"), F.col("o_orderpriority")
+    return table(spark, sf, "orders").groupingSets([[status, urgency], [urgency], []], status, urgency).agg(F.count(F.lit(1)).alias("n"))
+
+
 @named("pivot_status", "SELECT o_orderpriority, CAST(count(*) FILTER (o_orderstatus = 'F') AS BIGINT) AS F, CAST(count(*) FILTER (o_orderstatus = 'O') AS BIGINT) AS O FROM orders GROUP BY 1")
 def pivot_status(spark: SparkSession, sf: str) -> DataFrame:
     return table(spark, sf, "orders").groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O"]).agg(F.count(F.lit(1))).na.fill(0)
@@ -102,6 +113,19 @@ def window_analytics(spark: SparkSession, sf: str) -> DataFrame:
     return table(spark, sf, "events").select("event_id", F.lag("event_id", 1, -1).over(w).alias("before"), F.ntile(4).over(w).alias("quarter"), F.dense_rank().over(kinds).alias("kind_rank"), F.first("event_id").over(w).alias("first_id"))
 
 
+@named(
+    "window_past_day",
+    """SELECT event_id, count(*) OVER w AS n, CAST(sum(CAST(props ->> '$.k' AS BIGINT)) OVER w AS BIGINT) AS k_sum FROM events
+WINDOW w AS (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW)""",
+)
+def window_past_day(spark: SparkSession, sf: str) -> DataFrame:
+    """A user's events of the last 24 hours, seen from each of them: a frame by time, not by rows."""
+    at = F.expr("timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', ts)")
+    past = Window.partitionBy("user_id").orderBy("at").rangeBetween(-86_400_000_000, Window.currentRow)
+    timed = table(spark, sf, "events", ["event_id", "user_id", "ts", "props"]).withColumn("at", at)
+    return timed.select("event_id", F.count(F.lit(1)).over(past).alias("n"), F.sum(F.get_json_object("props", "$.k").cast("long")).over(past).alias("k_sum"))
+
+
 @named("agg_statistics", "SELECT l_returnflag, min(l_quantity) AS lo, max(l_quantity) AS hi, count(DISTINCT l_suppkey) AS sellers, bool_or(l_quantity > 49) AS any_large, CAST(max_by(l_orderkey, row(l_quantity, l_orderkey)) AS BIGINT) AS top FROM lineitem GROUP BY 1")
 def agg_statistics(spark: SparkSession, sf: str) -> DataFrame:
     return table(spark, sf, "lineitem").groupBy("l_returnflag").agg(
@@ -179,3 +203,17 @@ def stream_degree_tumbling(spark: SparkSession, sf: str) -> DataFrame:
     from ..streaming import degree_window, edge_stream
 
     return degree_window(edge_stream(table(spark, sf, "events")), "1 hour").select(F.col("window_start").cast("timestamp_ntz").alias("window_start"), "src", "degree", "weight")
+
+
+@named(
+    "stream_follow_ups",
+    """SELECT a.user_id AS src, a.ts AS before_ts, b.ts AS after_ts, CAST('0x' || substr(md5(b.event_type), 1, 8) AS BIGINT) AS after_dst
+FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR WHERE a.event_type = 'view'""",
+)
+def stream_follow_ups(spark: SparkSession, sf: str) -> DataFrame:
+    """What a user did within an hour of a view: the batch form of the interval join of two streams."""
+    from ..streaming import edge_stream, follow_ups
+
+    events = table(spark, sf, "events")
+    pairs = follow_ups(edge_stream(events.where("event_type = 'view'")), edge_stream(events), 3600)
+    return pairs.select("src", F.col("before_ts").cast("timestamp_ntz").alias("before_ts"), F.col("after_ts").cast("timestamp_ntz").alias("after_ts"), "after_dst")
