@@ -1,6 +1,7 @@
 """Block fixpoints, colouring tails, full betweenness and stored lists against the plain rounds."""
 
 import random
+from dataclasses import replace
 
 import numpy as np
 import pytest
@@ -15,6 +16,7 @@ from wavefront.algos.centrality import betweenness
 from wavefront.algos.independent import color, remaining_rounds
 from wavefront.algos.sssp import sssp
 from wavefront.graph import Graph
+from wavefront.graphs import BUILDERS, build
 from wavefront.operators import ops
 
 
@@ -101,3 +103,27 @@ def test_rounds_out_of_levels(spark):
     g = some_graph(spark)
     run = bfs(g, 0, measure=True)
     assert rows(metrics.level_profile(g, run.result)) == [(r.round, r.frontier_in, r.edges_touched, r.frontier_out) for r in run.rounds]
+
+
+def test_many_small_blocks_take_few_rounds(spark):
+    g = make(spark, [(k, k + 1) for k in range(3000)])
+    run = local.bfs_blocks(g, 0, 10)
+    assert run.result.agg(F.sum("level")).first()[0] == 3000 * 3001 // 2
+    assert len(run.rounds) <= spark.sparkContext.defaultParallelism + 2
+    assert rows(local.sssp_blocks(g, 1500, 10).result) == [(k, abs(k - 1500)) for k in range(3001)]
+
+
+def test_places_keep_neighbours_in_one_part(spark):
+    ids = list(range(1000))
+    random.Random(3).shuffle(ids)
+    g = replace(make(spark, list(zip(ids, ids[1:]))), places=spark.createDataFrame(list(zip(ids, range(1000))), "vid long, place long"))
+    run = local.bfs_blocks(g, ids[0], 50)
+    assert rows(run.result) == sorted((v, k) for k, v in enumerate(ids))
+    assert len(run.rounds) <= spark.sparkContext.defaultParallelism + 2
+
+
+def test_geo_names_an_order_of_its_vertices(spark, tiny):
+    g = build("geo", spark, tiny)
+    assert g.places.join(g.vertices, "vid").count() == g.vertices.count()
+    raw = BUILDERS["geo"](spark, tiny)
+    assert raw.where("src >= dst").isEmpty() and raw.count() * 2 == g.edges.count()
