@@ -127,3 +127,11 @@ def test_geo_names_an_order_of_its_vertices(spark, tiny):
     assert g.places.join(g.vertices, "vid").count() == g.vertices.count()
     raw = BUILDERS["geo"](spark, tiny)
     assert raw.where("src >= dst").isEmpty() and raw.count() * 2 == g.edges.count()
+
+
+@pytest.mark.parametrize("style", ["push", "pull"])
+@pytest.mark.parametrize("directed", [False, True])
+def test_betweenness_in_arrays_as_by_rounds(spark, style, directed):
+    g = some_graph(spark, 25, 45, directed)
+    by_rounds = {v: round(b, 9) for v, b in rows(betweenness(g, None, style, array_edges=0).result)}
+    assert {v: round(b, 9) for v, b in rows(betweenness(g, None, style).result)} == by_rounds
