@@ -15,6 +15,7 @@ from wavefront.algos.bfs import bfs
 from wavefront.algos.centrality import betweenness
 from wavefront.algos.independent import color, remaining_rounds
 from wavefront.algos.sssp import sssp
+from wavefront.baselines import recursive_sql
 from wavefront.graph import Graph
 from wavefront.graphs import BUILDERS, build
 from wavefront.operators import ops
@@ -135,3 +136,14 @@ def test_betweenness_in_arrays_as_by_rounds(spark, style, directed):
     g = some_graph(spark, 25, 45, directed)
     by_rounds = {v: round(b, 9) for v, b in rows(betweenness(g, None, style, array_edges=0).result)}
     assert {v: round(b, 9) for v, b in rows(betweenness(g, None, style).result)} == by_rounds
+
+
+def test_a_recursion_beyond_the_row_limit(spark):
+    limit = spark.conf.get(recursive_sql.ROW_LIMIT)
+    spark.conf.set(recursive_sql.ROW_LIMIT, "100")
+    try:
+        g = make(spark, [(0, k) for k in range(1, 400)])
+        assert recursive_sql.bfs(g, 0, 3).count() == 400
+        assert spark.conf.get(recursive_sql.ROW_LIMIT) == "100"
+    finally:
+        spark.conf.set(recursive_sql.ROW_LIMIT, limit)
