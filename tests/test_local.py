@@ -147,3 +147,10 @@ def test_a_recursion_beyond_the_row_limit(spark):
         assert spark.conf.get(recursive_sql.ROW_LIMIT) == "100"
     finally:
         spark.conf.set(recursive_sql.ROW_LIMIT, limit)
+
+
+def test_bitmaps_are_words_that_hold_a_neighbour(spark):
+    g = make(spark, [(0, 5), (1, 5), (0, 10**12), (1, 10**12), (0, 1), (0, 64), (1, 63)])
+    found = ops.intersect(g, g.edges.where("src < dst"), method="bitmap")
+    assert "bitmap_construct_agg" not in found._jdf.queryExecution().optimizedPlan().toString()
+    assert rows(found) == rows(ops.intersect(g, g.edges.where("src < dst"), method="sort_merge"))
