@@ -19,6 +19,7 @@ from wavefront.baselines import recursive_sql
 from wavefront.graph import Graph
 from wavefront.graphs import BUILDERS, build
 from wavefront.operators import ops
+from wavefront.workloads import QUERIES
 
 
 def some_graph(spark, n=60, m=110, directed=False, seed=1):
@@ -154,3 +155,9 @@ def test_bitmaps_are_words_that_hold_a_neighbour(spark):
     found = ops.intersect(g, g.edges.where("src < dst"), method="bitmap")
     assert "bitmap_construct_agg" not in found._jdf.queryExecution().optimizedPlan().toString()
     assert rows(found) == rows(ops.intersect(g, g.edges.where("src < dst"), method="sort_merge"))
+
+
+@pytest.mark.parametrize("key", ["published_speedups"])
+def test_queries_read_a_given_table(spark, tiny, key):
+    plan = QUERIES[key](spark, tiny)._jdf.queryExecution().optimizedPlan().toString()
+    assert "parquet" in plan
