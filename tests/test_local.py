@@ -157,7 +157,7 @@ def test_bitmaps_are_words_that_hold_a_neighbour(spark):
     assert rows(found) == rows(ops.intersect(g, g.edges.where("src < dst"), method="sort_merge"))
 
 
-@pytest.mark.parametrize("key", ["published_speedups"])
+@pytest.mark.parametrize("key", ["published_speedups", "udtf_frontier_walk"])
 def test_queries_read_a_given_table(spark, tiny, key):
     plan = QUERIES[key](spark, tiny)._jdf.queryExecution().optimizedPlan().toString()
     assert "parquet" in plan
