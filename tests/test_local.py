@@ -1,5 +1,6 @@
 """Block fixpoints, colouring tails, full betweenness and stored lists against the plain rounds."""
 
+import hashlib
 import random
 from dataclasses import replace
 
@@ -16,8 +17,9 @@ from wavefront.algos.centrality import betweenness
 from wavefront.algos.independent import color, remaining_rounds
 from wavefront.algos.sssp import sssp
 from wavefront.baselines import recursive_sql
+from wavefront.digest import md5_heads
 from wavefront.graph import Graph
-from wavefront.graphs import BUILDERS, build
+from wavefront.graphs import BUILDERS, build, rmat_edges
 from wavefront.operators import ops
 from wavefront.workloads import QUERIES
 
@@ -161,3 +163,56 @@ def test_bitmaps_are_words_that_hold_a_neighbour(spark):
 def test_queries_read_a_given_table(spark, tiny, key):
     plan = QUERIES[key](spark, tiny)._jdf.queryExecution().optimizedPlan().toString()
     assert "parquet" in plan
+
+
+def test_digests_of_many_numbers_at_once():
+    numbers = np.array([0, 9, 10, 99, 123456789, 10**9, 2**32, 10**18, 2**63 - 1, -1, -10, -(2**63)])
+    for prefix, suffix in (("c:0:", ""), ("c:1234567:", ""), ("rmat:", ":17"), ("", ""), ("é:", "x")):
+        want = [int(hashlib.md5(f"{prefix}{v}{suffix}".encode()).hexdigest()[:8], 16) for v in numbers.tolist()]
+        assert md5_heads(prefix, numbers, suffix).tolist() == want
+    assert len(md5_heads("c:0:", numbers[:0])) == 0
+    with pytest.raises(ValueError):
+        md5_heads("x" * 50, numbers)
+
+
+def test_rmat_draws_are_not_repeated_in_the_plan(spark):
+    raw = rmat_edges(spark, 100_000, 10).where("src <> dst")
+    plan = raw.select("src", "dst")._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("md5(") == 0 and plan.count("MapInArrow") == 1
+    draw = lambda k, b: int(hashlib.md5(f"rmat:{k}:{b}".encode()).hexdigest()[:4], 16)
+    want = [(sum((draw(k, b) >= 49807) << b for b in range(10)), sum((37356 <= draw(k, b) < 49807 or draw(k, b) >= 62259) << b for b in range(10))) for k in range(200)]
+    assert rows(rmat_edges(spark, 200, 10).select("src", "dst")) == sorted(want)
+    assert rmat_edges(spark, 100_000, 10).count() == 100_000 and rmat_edges(spark, 0, 10).count() == 0
+
+
+def test_a_dense_colouring_ends_in_one_task(spark):
+    n = 760
+    some = spark.range(n).select(F.col("id").alias("src")).crossJoin(spark.range(n).select(F.col("id").alias("dst"))).where("src < dst")
+    run = color(Graph.from_edges(some).stored())
+    assert len(run.rounds) == 1 and run.rounds[0].edges_touched == n * (n - 1) > 1 << 19
+    assert sorted(c for _, c in rows(run.result)) == list(range(n))
+
+
+@pytest.mark.parametrize("two_sided", [False, True])
+@pytest.mark.parametrize("rehash", [False, True])
+@pytest.mark.parametrize("mirrored", [False, True])
+def test_asked_neighbours_decide_as_all_of_them_do(two_sided, rehash, mirrored):
+    rnd = random.Random(5)
+    vid = [rnd.randrange(-(2**62), 2**62) for _ in range(20)] + list(range(150))
+    pairs = {(a, b) for a, b in ((rnd.choice(vid), rnd.choice(vid)) for _ in range(2500)) if a < b or (a > b and not mirrored)}
+    beside = {v: set() for v in vid}
+    for a, b in pairs:
+        beside[a].add(b)
+        if mirrored:
+            beside[b].add(a)
+    want, r = {}, 3
+    while len(want) < len(vid):
+        key = {v: (int(hashlib.md5(f"c:{r if rehash else 0}:{v}".encode()).hexdigest()[:8], 16), v) for v in vid if v not in want}
+        rivals = {v: [key[u] for u in beside[v] if u in key] for v in key}
+        top = {v for v in key if all(key[v] > k for k in rivals[v])}
+        low = {v for v in key if two_sided and v not in top and all(key[v] < k for k in rivals[v])}
+        want |= {v: 2 * r if two_sided else r for v in top} | {v: 2 * r + 1 for v in low}
+        r += 1
+    src, dst = np.array(sorted(pairs)).T
+    got = remaining_rounds(src, dst, np.array(vid), 3, rehash, two_sided, mirrored)
+    assert dict(zip(vid, got.tolist())) == want
