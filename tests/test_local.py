@@ -1,6 +1,7 @@
 """Block fixpoints, colouring tails, full betweenness and stored lists against the plain rounds."""
 
 import hashlib
+import os
 import random
 from dataclasses import replace
 
@@ -10,10 +11,10 @@ from conftest import rows
 from micro import CYCLE, DIAMOND, K33, PATH, TWO, make
 from pyspark.sql import functions as F
 
-from wavefront import metrics
+from wavefront import metrics, storage
 from wavefront.algos import local
 from wavefront.algos.bfs import bfs
-from wavefront.algos.centrality import betweenness
+from wavefront.algos.centrality import betweenness, dependency_sums, in_arrays, packed_lists, unpacked
 from wavefront.algos.independent import color, remaining_rounds
 from wavefront.algos.sssp import sssp
 from wavefront.baselines import recursive_sql
@@ -141,6 +142,42 @@ def test_betweenness_in_arrays_as_by_rounds(spark, style, directed):
     assert {v: round(b, 9) for v, b in rows(betweenness(g, None, style).result)} == by_rounds
 
 
+@pytest.mark.parametrize("style", ["push", "pull"])
+def test_sweeps_of_done_blocks_leave_the_disk(spark, style):
+    g = some_graph(spark, 25, 45).stored()
+    already = len(storage._MADE)
+    found = betweenness(g, None, style, source_block=6, array_edges=0).result
+    made = [path.removeprefix("file:") for path in storage._MADE[already:]]
+    sweeps = [path for path in made if os.path.basename(path).startswith(("bc-", "delta-"))]
+    assert len(sweeps) > 4 and not any(os.path.exists(path) for path in sweeps)
+    assert {v: round(b, 9) for v, b in rows(found)} == {v: round(b, 9) for v, b in rows(betweenness(g, None, style).result)}
+
+
+@pytest.mark.parametrize("directed", [False, True])
+def test_lists_are_read_in_pieces_and_never_shuffled(spark, directed):
+    g = some_graph(spark, 25, 45, directed)
+    n_edges = g.edges.count()
+    names, first, goal = unpacked(packed_lists(g, n_edges, 7).toArrow(), directed)  # a piece ends inside lists
+    assert sorted(zip(np.repeat(names, np.diff(first)).tolist(), names[goal].tolist())) == rows(g.edges.select("src", "dst"))
+    sums = in_arrays(g, None, n_edges, "push", 7)
+    plan = sums._jdf.queryExecution().executedPlan().toString()
+    assert "CartesianProduct" in plan and "Exchange" not in plan
+    whole = dict(rows(sums.groupBy("vid").agg(F.round(F.sum("part"), 9))))
+    assert whole == {v: round(b, 9) for v, b in rows(betweenness(g, None, "pull", halve=False, array_edges=0).result) if b}
+
+
+def test_a_search_ends_when_it_met_all(spark):
+    edges = np.array([(a, b) for a, b in rows(some_graph(spark, 40, 70).edges.select("src", "dst"))])
+    names, ends = np.unique(edges, return_inverse=True)
+    owner, goal = ends.reshape(-1, 2).T
+    first = np.searchsorted(owner, np.arange(len(names) + 1))
+    everyone = np.arange(len(names))
+    plain = dependency_sums(first, goal, everyone, "push")
+    for style in ("push", "pull"):
+        for chunk in (1, 5, 1000):
+            assert np.allclose(dependency_sums(first, goal, everyone, style, mutual=True, chunk=chunk), plain, rtol=1e-12)
+
+
 def test_a_recursion_beyond_the_row_limit(spark):
     limit = spark.conf.get(recursive_sql.ROW_LIMIT)
     spark.conf.set(recursive_sql.ROW_LIMIT, "100")
